@@ -2,9 +2,9 @@
 
 A naive Bayes classifier is learned from the labelled table; it gives every document posteriors of the domains.  Its features are
 small bins of whole-text measures: symbol share, capital share, length, and hits of two lexicons of marked words.  A projected-gradient
-least-squares fit then finds nonnegative rates whose expected domain token totals match the targets.  Each step moves all rates by one vector
-over the domains (the gradient, scaled), so documents with equal posteriors keep equal rates, the state of a step is that vector, and one
-aggregate over the table of distinct posteriors (bounded by the bins) gives the next one.
+least-squares fit then finds nonnegative rates whose expected domain token totals match the targets.  The projection is lazy: the rates are the projection
+(onto rates of 0 and more) of 1 minus the sum of all gradient steps.  A gradient is the gap of the totals, weighted by a document's posteriors, so
+the state of the fit is one vector over the domains, and each step is one aggregate over the table of distinct posteriors (bounded by the bins).
 
 Everything here is DataFrame and SQL functions.
 
@@ -25,7 +25,7 @@ from .common import bounded_sample, materialise
 
 #: Domains of the labelled table, by expression on its columns; the first that holds.
 DOMAINS = (("toxic", "toxic = 1"), ("poor", "quality = 0"), ("clean", "quality = 1"))
-TARGETS = {"clean": 0.86, "poor": 0.10, "toxic": 0.04}
+TARGETS = {"clean": 0.88, "poor": 0.04, "toxic": 0.08}
 SAMPLE_BOUND, LEXICON, MAX_STEPS, TOLERANCE = 20_000, 64, 40, 1e-4
 _SEPARATORS = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 BINS = {"symbols": 5, "capitals": 5, "length": 6, "marked": 4, "odd": 4}
@@ -51,9 +51,10 @@ class MixingModel:
     lexicons: dict[str, list[str]]
     log_prior: list[float] = field(default_factory=list)
     log_bin: dict[str, list[list[float]]] = field(default_factory=dict)  # by feature, by bin, by domain
-    steps: list[list[float]] = field(default_factory=list)
+    pull: list[float] = field(default_factory=list)  # the sum of the steps, by domain
     totals: list[float] = field(default_factory=list)
     targets: list[float] = field(default_factory=list)
+    cells: DataFrame | None = None
 
     def features(self, docs: DataFrame, text_col: str) -> DataFrame:
         """docs with __tokens and one __bin column for each feature, in one pass over the text."""
@@ -66,25 +67,26 @@ class MixingModel:
         columns |= {k: F.least(h, F.lit(3)) for k, h in hits.items()}
         return out.select("*", _tokens(words).alias("__tokens"), *(columns[k].cast("int").alias("__bin_" + k) for k in BINS)).drop("__words")
 
-    def posteriors(self) -> list[Column]:
-        """Columns of the domains' probabilities, over the __bin columns."""
+    def cells_of(self, features: DataFrame) -> DataFrame:
+        """A row per combination of bins that occurs (at most their product): tokens and the domains' posteriors."""
+        bins = ["__bin_" + k for k in BINS]
         scores = []
-        for d in range(len(self.domains)):
-            parts = [F.element_at(F.array(*(F.lit(self.log_bin[k][b][d]) for b in range(n))), F.col("__bin_" + k) + 1) for k, n in BINS.items()]
-            scores.append(sum(parts, F.lit(self.log_prior[d])))
-        top = F.greatest(*scores)
-        whole = sum((F.exp(s - top) for s in scores), F.lit(0.0))
-        return [F.exp(s - top) / whole for s in scores]
+        for d, name in enumerate(self.domains):
+            parts = [f"element_at(array({', '.join(f'{self.log_bin[k][b][d]!r}D' for b in range(n))}), __bin_{k} + 1)" for k, n in BINS.items()]
+            scores.append(F.expr(f"{self.log_prior[d]!r}D + {' + '.join(parts)}").alias("__s_" + name))
+        scored = materialise(features.groupBy(*bins).agg(F.sum("__tokens").alias("tokens")).select("*", *scores), "mix-scores")
+        # 1 / sum of exp(other - own): no overflow for the likely ones, 0 for the others
+        p = [F.expr(f"1D / ({' + '.join(f'exp(least(700D, __s_{other} - __s_{own}))' for other in self.domains)})").alias("__p_" + own) for own in self.domains]
+        return materialise(scored.select(*bins, "tokens", *p), "mix-cells")
 
-    def rate(self) -> Column:
-        """The fitted rate, over the __p columns."""
-        r = F.lit(1.0)
-        for v in self.steps:
-            r = F.greatest(F.lit(0.0), r - sum((F.lit(x) * F.col("__p_" + d) for d, x in zip(self.domains, v, strict=True)), F.lit(0.0)))
-        return r
+    def rate(self) -> str:
+        """The fitted rate, over the __p columns, as SQL."""
+        return "greatest(0D, 1D" + "".join(f" - ({x!r}D * __p_{d})" for d, x in zip(self.domains, self.pull, strict=True)) + ")"
 
-    def with_posteriors(self, features: DataFrame) -> DataFrame:
-        return features.select("*", *(p.alias("__p_" + d) for d, p in zip(self.domains, self.posteriors(), strict=True)))
+    def rated(self, features: DataFrame) -> DataFrame:
+        """features with the posteriors and __rate of each row's combination of bins."""
+        table = self.cells.drop("tokens").withColumn("__rate", F.expr(self.rate()))
+        return features.join(F.broadcast(table), ["__bin_" + k for k in BINS])  # at most the product of the bins
 
 
 def _lexicons(labelled: DataFrame, domain: str) -> list[str]:
@@ -118,9 +120,8 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
             seen[r["__bin_" + k], names.index(r["__domain"])] += r["count"]
         model.log_bin[k] = np.log(seen / seen.sum(axis=0)).tolist()
 
-    cells = model.with_posteriors(features.groupBy(*("__bin_" + k for k in BINS)).agg(F.sum("__tokens").alias("tokens")))
-    cells = materialise(cells.select("tokens", *("__p_" + d for d in names)), "mix-cells")
-    _fit_rates(model, cells, targets)
+    model.cells = model.cells_of(features)
+    _fit_rates(model, model.cells, targets)
     return model, features
 
 
@@ -137,29 +138,37 @@ def _fit_rates(model: MixingModel, cells: DataFrame, targets: dict[str, float])
     for (i, j), v in zip(pairs, first[1:], strict=True):
         gram[i, j] = gram[j, i] = v or 0.0
 
-    def totals() -> np.ndarray:
-        return np.array([x or 0.0 for x in cells.agg(*(F.sum(F.col("tokens") * q * model.rate()) for q in p)).first()])
-
-    now = totals()
+    def look() -> tuple[np.ndarray, np.ndarray]:
+        """The domain totals at the present rates, and the Gram matrix of the documents whose rate is above 0."""
+        r = F.expr(model.rate())
+        moving = F.when(r > 0, F.col("tokens")).otherwise(0)
+        row = [x or 0.0 for x in cells.agg(*(F.sum(F.col("tokens") * q * r) for q in p), *(F.sum(moving * p[i] * p[j]) for i, j in pairs)).first()]
+        active = np.zeros_like(gram)
+        for (i, j), v in zip(pairs, row[len(p) :], strict=True):
+            active[i, j] = active[j, i] = v
+        return np.array(row[: len(p)]), active
+
+    model.pull = [0.0] * len(names)
+    now, active = look()
     model.totals = now.tolist()
     if not budget:
         return
-    # the scaled step is a gradient step in the metric of the domains; the plain one, of 1 / largest eigenvalue, always descends
-    scaled = np.linalg.pinv(gram + 1e-6 * np.trace(gram) * np.eye(len(names)))
-    plain = np.eye(len(names)) / max(np.linalg.eigvalsh(gram)[-1], 1e-12)
+    plain = np.eye(len(names)) / max(np.linalg.eigvalsh(gram)[-1], 1e-12)  # this step always descends
     for _ in range(MAX_STEPS):
         gap = now - goal
         if np.abs(gap).max() <= TOLERANCE * budget:
             break
-        for metric in (scaled, plain):
-            model.steps.append((metric @ gap).tolist())
-            new = totals()
-            if np.linalg.norm(new - goal) < np.linalg.norm(gap) * (1 - 1e-6):
+        start = np.array(model.pull)
+        scaled = np.linalg.pinv(active + 1e-9 * np.trace(gram) * np.eye(len(names)))
+        for metric in (scaled, scaled / 4, plain):
+            model.pull = (start + metric @ gap).tolist()
+            new, there = look()
+            if np.linalg.norm(new - goal) < np.linalg.norm(gap) * (1 - 1e-3):
                 break
-            model.steps.pop()
         else:
+            model.pull = start.tolist()
             break
-        now = new
+        now, active = new, there
     model.totals = now.tolist()
 
 
@@ -172,13 +181,13 @@ def copies_of(rate: Column, id_col: Column) -> Column:
 def document_rates(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", targets: dict[str, float] | None = None) -> DataFrame:
     """id, n_tokens, the domains' posteriors, rate and copies of every document row."""
     model, features = fit(docs, labels, id_col, text_col, targets)
-    rated = model.with_posteriors(features).withColumn("rate", model.rate())
-    return rated.select(id_col, F.col("__tokens").alias("n_tokens"), *(F.col("__p_" + d).alias("p_" + d) for d in model.domains), "rate", copies_of(F.col("rate"), F.col(id_col)).alias("copies"))
+    rate = F.col("__rate")
+    return model.rated(features).select(id_col, F.col("__tokens").alias("n_tokens"), *(F.col("__p_" + d).alias("p_" + d) for d in model.domains), rate.alias("rate"), copies_of(rate, F.col(id_col)).alias("copies"))
 
 
 def mix(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", targets: dict[str, float] | None = None) -> DataFrame:
     """The documents with at least one copy, with all their columns, __rate and __copies; rates are made where the text is, without a join."""
     model, _ = fit(docs, labels, id_col, text_col, targets)
-    rated = model.with_posteriors(model.features(docs, text_col)).withColumn("__rate", model.rate())
+    rated = model.rated(model.features(docs, text_col))
     out = rated.withColumn("__copies", copies_of(F.col("__rate"), F.col(id_col))).filter("__copies > 0")
     return out.select(*docs.columns, F.col("__rate").alias("mix_rate"), F.col("__copies").alias("mix_copies"))
