@@ -33,24 +33,22 @@ def twice_cost(labels: LabelTable, assigned: DataFrame, cluster: str = "cluster"
     w = F.col(n) if n else F.lit(1)
     base = assigned.select(*labels.sources, F.col(cluster).alias("__k"), w.cast("long").alias("__n"), (F.col(split) if split else F.lit(False)).alias("__s"))
     entries = F.array(*(F.struct(F.lit(s).alias("src"), F.lit(wt).alias("w"), (F.coalesce(F.col(s).cast("string"), F.lit("\x00missing")) if labels.missing == "as_value" else F.col(s).cast("string")).alias("label")) for s, wt in zip(labels.sources, labels.weights, strict=True)))
-    long = base.select("__k", "__n", "__s", F.inline(entries))
-    cells = long.groupBy("src", "w", "label", "__k", "__s").agg(F.sum("__n").alias("n"), F.sum(square(F.col("__n"))).alias("sq"))
-    known = cells.filter("label is not null")
+    long = base.select("__k", "__n", "__s", F.inline(entries)).withColumn("known", F.col("label").isNotNull())
+    keys, lead = ["src", "w", "known", "label", "__k", "__s"], ["src", "w", "known"]
+    sets = [keys, [*lead, "label"], [*lead, "__k", "__s"], lead]
+    # one pass gives the counts of label and cluster, of each alone, and of all; the bits of level name what is left out
+    cells = long.groupingSets([[F.col(c) for c in g] for g in sets], *keys).agg(F.sum("__n").alias("n"), F.grouping_id().alias("level"))
     # copies of a split row are clusters of one: their own number stands for the sum of squares
     part = F.when(F.col("__s"), F.col("n").cast("decimal(38,0)")).otherwise(square(F.col("n")))
-    cross = known.groupBy("src", "w").agg(F.sum(part).alias("cross"), F.sum("n").alias("present"))
-    by_label = known.groupBy("src", "label").agg(F.sum("n").alias("n")).groupBy("src").agg(F.sum(square(F.col("n"))).alias("by_label"))
-    whole = known.groupBy("src", "__k", "__s").agg(F.sum("n").alias("n")).groupBy("src").agg(F.sum(part).alias("by_cluster"))
-    total = base.agg(F.sum("__n").alias("total"))
-    per = cross.join(by_label, "src").join(whole, "src").crossJoin(F.broadcast(total))
-    value = F.col("w") * (F.col("by_label") + F.col("by_cluster") - 2 * F.col("cross") + pairs_of(F.col("total")) - pairs_of(F.col("present")))
-    # sources without any known label: every pair costs half
-    empty = F.array(*(F.struct(F.lit(s).alias("src"), F.lit(wt).alias("w"), F.count_if(F.col(s).isNotNull()).alias("present")) for s, wt in zip(labels.sources, labels.weights, strict=True)))
-    blank = F.lit(0) if labels.missing == "as_value" else F.aggregate("e", F.lit(0).cast("long"), lambda acc, x: acc + F.when(x["present"] == 0, x["w"]).otherwise(0))
-    k = assigned.agg(F.count_distinct(F.when(~F.col(split), F.col(cluster)) if split else F.col(cluster)).alias("k0"), (F.sum(F.when(F.col(split), w)) if split else F.lit(0)).alias("k1"), F.coalesce(F.sum(w), F.lit(0)).alias("n"), empty.alias("e"))
-    cost = per.agg(F.sum(value).alias("v"))
-    blanks = (blank * pairs_of(F.col("n"))).cast("decimal(38,0)")
-    return k.crossJoin(cost).select("n", (F.col("k0") + F.coalesce("k1", F.lit(0))).cast("long").alias("k"), (F.coalesce(F.col("v"), F.expr("cast(0 as decimal(38,0))")) + blanks).cast("decimal(38,0)").alias("d2"))
+    at = lambda level, value: F.coalesce(F.sum(F.when((F.col("level") == level) & F.col("known"), value)), F.lit(0))
+    per = cells.groupBy("src", "w").agg(
+        (at(3, square(F.col("n"))) + at(4, part) - 2 * at(0, part)).cast("decimal(38,0)").alias("apart"),
+        at(7, F.col("n")).alias("present"),
+        F.sum(F.when(F.col("level") == 7, F.col("n"))).alias("total"),
+    )
+    cost = per.agg(F.sum(F.col("w") * (F.col("apart") + pairs_of(F.col("total")) - pairs_of(F.col("present")))).alias("v"))
+    k = base.agg(F.count_distinct(F.when(~F.col("__s"), F.col("__k"))).alias("k0"), F.coalesce(F.sum(F.when(F.col("__s"), F.col("__n"))), F.lit(0)).alias("k1"), F.coalesce(F.sum("__n"), F.lit(0)).alias("n"))
+    return k.crossJoin(cost).select("n", (F.col("k0") + F.col("k1")).cast("long").alias("k"), F.coalesce(F.col("v"), F.lit(0)).cast("decimal(38,0)").alias("d2"))
 
 
 def aggregate_cost(labels: LabelTable, assigned: DataFrame, **kwargs) -> DataFrame:
