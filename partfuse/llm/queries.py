@@ -63,4 +63,38 @@ QUERIES = {
     f.__name__: f
     for f in (op1_decontamination, op2_mixing, op3_license_scan, op4_katz_backoff, op5_language_id, op6_quality_rules, op7_warc_transactions, op8_minhash_near_dedup, op9_toxicity, op10_url_filter)
 }
-ORACLES: dict[str, str] = {}
+
+_WORDS = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
+_SPACED = r"[^\x20\x09-\x0D]+"
+_UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+
+#: SQL of the queries whose whole result SQL can express; the others learn models and are tested against brute force.
+ORACLES: dict[str, str] = {
+    "op1_decontamination": f"""
+        WITH d AS (SELECT doc_id, regexp_extract_all(lower(text), '{_WORDS}') AS w FROM documents),
+        ds AS (SELECT DISTINCT doc_id, array_to_string(w[i:i + 4], ' ') AS s FROM d, unnest(range(1, len(w) - 3)) u(i)),
+        b AS (SELECT item_id, regexp_extract_all(lower(text), '{_WORDS}') AS w FROM benchmark),
+        bs AS (SELECT DISTINCT item_id, array_to_string(w[i:i + 4], ' ') AS s FROM b, unnest(range(1, len(w) - 3)) u(i)),
+        n AS (SELECT item_id, count(*) AS n FROM bs GROUP BY item_id)
+        SELECT doc_id, item_id, count(*)::INT AS shared_shingles, n::INT AS item_shingles, count(*) / n AS containment
+        FROM ds JOIN bs USING (s) JOIN n USING (item_id) GROUP BY doc_id, item_id, n HAVING count(*) >= 0.8 * n""",
+    "op7_warc_transactions": """
+        WITH p AS (SELECT page_id, url, coalesce(html, '') AS h FROM pages),
+        f AS (SELECT *, min(page_id) OVER (PARTITION BY h) AS head, sha1(h) AS x FROM p)
+        SELECT page_id, strlen(h)::BIGINT AS payload_bytes,
+          array_to_string(list_transform(range(32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', (((('0x' || substr(x, 1 + 5 * (i // 4), 5))::BIGINT >> (15 - 5 * (i % 4))) & 31) + 1)::BIGINT, 1)), '') AS payload_digest,
+          CASE WHEN head = page_id THEN 'response' ELSE 'revisit' END AS record_type, CASE WHEN head <> page_id THEN head END AS refers_to,
+          replace(replace(coalesce(url, ''), chr(13), '%0D'), chr(10), '%0A') AS target
+        FROM f""",
+    "op8_minhash_near_dedup": f"""
+        WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(text, '{_UPPER}', '{_LOWER}'), '{_SPACED}') AS w FROM documents),
+        s AS (SELECT DISTINCT doc_id, array_to_string(w[i:i + 3], ' ') AS s FROM d, unnest(range(1, greatest(len(w) - 3, 1) + 1)) u(i) WHERE len(w) > 0),
+        n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+        c AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS both_have FROM s a JOIN s b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY 1, 2),
+        e AS (SELECT x, y FROM c JOIN n p ON p.doc_id = x JOIN n q ON q.doc_id = y WHERE 100 * both_have >= 80 * (p.n + q.n - both_have)),
+        t AS (SELECT x, y FROM e UNION ALL SELECT y, x FROM e),
+        r AS (SELECT doc_id AS node, doc_id AS root FROM n UNION SELECT t.y, r.root FROM r JOIN t ON r.node = t.x),
+        k AS (SELECT node, min(root) AS root FROM r GROUP BY node)
+        SELECT d.doc_id, coalesce(n.n, 0)::BIGINT AS n_shingles, coalesce(k.root, d.doc_id) AS component_id, coalesce(k.root, d.doc_id) = d.doc_id AS kept
+        FROM d LEFT JOIN n ON n.doc_id = d.doc_id LEFT JOIN k ON k.node = d.doc_id""",
+}
