@@ -153,9 +153,17 @@ def test_weights_equal_copies_and_pair_tables_equal_labels(spark):
 
 
 def test_distributed_forms_agree_with_dense(spark):
+    # merges in rounds equal single merges where no two means tie: many two-valued inputs with weights of their own
+    rng = np.random.default_rng(8)
+    names = [f"c{i}" for i in range(24)]
+    rows = [(i, *(int(x) for x in rng.integers(0, 2, 24))) for i in range(24)]
+    free = labels_from_columns(spark.createDataFrame(rows, ["id", *names]), "id", names, weights={c: round(1 + float(rng.random()), 4) for c in names})
+    dense, rounds = P.average_merge(free), P.average_merge(free, cap=5)
+    assert dict(dense.assignment().collect()) == dict(rounds.assignment().collect())
     t = S.lineitem_flags(spark, "/root/testdata/sf0.001")
-    dense, rounds = P.average_merge(t), P.average_merge(t, cap=5)
-    assert P.report(dense).first()["d2"] == P.report(rounds).first()["d2"]
+    tied = P.average_merge(t, cap=5)
+    sizes = tied.atoms.groupBy("cluster").agg(F.sum("cnt").alias("size"))
+    assert M.cluster_distances(M.histograms(tied.atoms, t.sources, n="cnt"), sizes, t).filter("2 * num < den").count() == 0
     split = P.report(P.center_splitting(t, cap=5)).first()
     assert split["d2"] <= P.report(P.single_cluster(t)).first()["d2"]
     start = P.zero_distance_groups(t)
