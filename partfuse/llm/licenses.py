@@ -116,24 +116,28 @@ class TemplateIndex:
         out: dict[str, list] = {k: [] for k in ("template", "coverage", "matched_words", "span_begin", "span_end")}
         for b in blocks(pc.utf8_lower(text), lower=False, separators=NOT_ALNUM):
             hits = self.hits(b)
-            i = 0
+            i, done = 0, {}  # done: words of a document that an occurrence of a template has taken
             while i < len(hits):
-                doc, template, diagonal, last = hits[i]
+                doc, template, diagonal, last = (int(x) for x in hits[i])
+                taken = done.get((doc, template), 0)
+                if last < taken:
+                    i += 1
+                    continue
                 j = i + 1
                 while j < len(hits) and tuple(hits[j, :2]) == (doc, template) and hits[j, 2] - diagonal <= BAND and abs(hits[j, 3] - last) <= len(self.words[template]) + BAND:
                     last = hits[j, 3]
                     j += 1
-                own = b.hash[b.offsets[doc] : b.offsets[doc + 1]]
-                matched, first, end = align(own, self.words[template], int(diagonal))
-                if matched >= self.coverage * len(self.words[template]):
-                    at = b.offsets[doc]
-                    chars = lambda stop, d=doc: int(((b.buf[b.starts[d] : stop] & 0xC0) != 0x80).sum())
-                    found = (b.first + int(doc), self.names[template], chars(b.begin[at + first]), chars(b.end[at + end]))
-                    if (found[0], *found[1:]) not in set(zip(rows[-8:], out["template"][-8:], out["span_begin"][-8:], out["span_end"][-8:], strict=True)):
-                        rows.append(found[0])
-                        for k, v in (("template", found[1]), ("coverage", matched / len(self.words[template])), ("matched_words", matched), ("span_begin", found[2]), ("span_end", found[3])):
-                            out[k].append(v)
-                i = j
+                at = b.offsets[doc] + taken
+                matched, first, end = align(b.hash[at : b.offsets[doc + 1]], self.words[template], diagonal - taken)
+                if matched < self.coverage * len(self.words[template]):
+                    i = j
+                    continue
+                chars = lambda stop, d=doc: int(((b.buf[b.starts[d] : stop] & 0xC0) != 0x80).sum())
+                rows.append(b.first + doc)
+                for k, v in (("template", self.names[template]), ("coverage", matched / len(self.words[template])), ("matched_words", matched), ("span_begin", chars(b.begin[at + first])), ("span_end", chars(b.end[at + end]))):
+                    out[k].append(v)
+                done[doc, template] = taken + end + 1  # another occurrence may begin after it
+                i += 1
         return rows, out
 
 
