@@ -17,6 +17,8 @@ BINS_LOG2, ROWS = 7, 4
 GROUP_FLOOR, LINK_FLOOR = 64, 72
 #: A part of a large group holds about so many documents and shingles.
 GROUP_DOCS, GROUP_SHINGLES = 512, 1 << 19
+#: So many ids at most are broadcast.
+BROADCAST_IDS = 1_000_000
 BINS = 1 << BINS_LOG2
 BANDS = BINS // ROWS
 
@@ -171,7 +173,11 @@ def class_links(docs: DataFrame, reps: DataFrame, groups: DataFrame, id_col: str
     known = reps.join(groups, reps["rep"] == groups["node"]).select("rep", "sig", "n_shingles", "component")
     parts = known.groupBy("component").agg(F.ceil(F.greatest(F.count("*") / F.lit(GROUP_DOCS), F.sum("n_shingles") / F.lit(float(GROUP_SHINGLES)))).cast("int").alias("parts"))
     known = known.join(parts, "component").withColumn("part", F.pmod(F.xxhash64("rep"), F.col("parts")).cast("int"))
-    texts = docs.select(F.col(id_col).alias("rep"), F.col(text_col).alias("text")).join(known, "rep")
+    source = docs.select(F.col(id_col).alias("rep"), F.col(text_col).alias("text"))
+    ids = materialise(known.select("rep"), "near-ids")
+    if ids.count() <= BROADCAST_IDS:  # few documents are in a group: the others' texts need not be dealt out
+        source = source.join(F.broadcast(ids), "rep", "left_semi")
+    texts = source.join(known, "rep")
     schema = StructType([texts.schema["rep"], *StructType.fromDDL("component long, x int, y int, part int, sig binary, shingles binary").fields])
     schema["component"].dataType = texts.schema["component"].dataType
 
@@ -219,6 +225,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     links = class_links(docs, reps, near.unionByName(heads), id_col, text_col, words, percent)
     found = connected_components(links)
     named = classes.join(found, classes["rep"] == found["node"], "left").select(*key, F.coalesce("component", "rep").alias("component_id"))
+    named = materialise(named, "near-named")  # a plain table: a join with it can split the rows of a class of very many copies
     out = base.select(id_col, *key).join(named, key, "left")
     component = F.coalesce("component_id", id_col)
     return out.select(id_col, "n_shingles", component.alias("component_id"), F.coalesce(F.col(id_col) == component, F.lit(True)).alias("kept"))
@@ -226,10 +233,12 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, percent: int = 80) -> DataFrame:
     """One document of each group, with all its columns; of rows that share an id one stays."""
-    kept = near_duplicates(docs, id_col, text_col, words, percent).filter("kept").select(F.col(id_col).alias("__id"))
-    kept = materialise(kept, "near-kept")
-    repeated = bool(kept.groupBy("__id").count().filter("count > 1 and __id is not null").limit(1).count())
-    out = docs.join(kept.distinct(), docs[id_col].eqNullSafe(F.col("__id")), "left_semi")
+    decided = materialise(near_duplicates(docs, id_col, text_col, words, percent).select(F.col(id_col).alias("__id"), "kept"), "near-kept")
+    repeated = bool(decided.filter("kept and __id is not null").groupBy("__id").count().filter("count > 1").limit(1).count())
+    gone = decided.filter("not kept").select("__id").distinct()
+    if gone.count() <= BROADCAST_IDS:
+        gone = F.broadcast(gone)
+    out = docs.join(gone, docs[id_col] == F.col("__id"), "left_anti")
     if repeated:
         null_id = out.filter(F.col(id_col).isNull())
         out = out.filter(F.col(id_col).isNotNull()).dropDuplicates([id_col]).unionByName(null_id)
