@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -189,7 +190,7 @@ _small = f"WITH t AS ({TABLES['documents'][0]}), g AS (SELECT id, count(*) OVER
 def _small_clusters(s, d):
     t = S.documents_missing(s, d)
     keyed = t.df.withColumn("cluster", F.concat_ws("|", *(F.coalesce(F.col(c).cast("string"), F.lit("-")) for c in t.sources)))
-    return M.outliers(keyed, 8).select("id", F.col("size").alias("size_of")) if "size" not in t.sources else M.outliers(keyed.select("id", "cluster"), 8).select("id", F.col("size").alias("size_of"))
+    return M.outliers(keyed.select("id", "cluster"), 8).select("id", F.col("size").alias("size_of"))
 
 
 _add("small_clusters_documents", _small)(_small_clusters)
@@ -236,7 +237,7 @@ _add("fig_example_costs", "SELECT * FROM (VALUES ('all_singletons', 16), ('singl
     lambda s, d: P.report(P.all_singletons(S.fig_example(s))).unionByName(P.report(P.single_cluster(S.fig_example(s)))).unionByName(P.report(P.zero_distance_groups(S.fig_example(s)))).select("method", F.col("d2").cast("int").alias("d2"))
 )
 _add("tight_instance_ratio", "SELECT * FROM (VALUES (3, 2, 4, 3), (4, 2, 6, 4), (4, 3, 18, 12)) v(m, k, d_best, d_opt)")(
-    lambda s, d: __import__("functools").reduce(
+    lambda s, d: reduce(
         DataFrame.unionByName,
         [
             P.input_costs(S.tight_instance(s, m, k)).agg((F.min("d2") / 2).cast("int").alias("d_best")).crossJoin(
