@@ -86,10 +86,8 @@ def test_quality_model_rejects_junk(spark, empty):
     model = quality.fit(d, labels)
     kept = {r["doc_id"] for r in quality.keep_quality(d, model).collect()}
     assert kept == set(range(60))
-    weights = np.zeros(quality.BUCKETS)
     # the ratio of a document by brute force over its trigrams
     t = good[0][1].encode()
-    del weights
     h = [((t[i] | t[i + 1] << 8 | t[i + 2] << 16) * 0x9E3779B1 % (1 << 32)) >> 18 for i in range(len(t) - 2)]
     ratio = sum(int(model.weights[x]) for x in h) / len(h) / quality.SCALE
     got = quality.score_quality(d.filter("doc_id = 0"), model).first()["log_ratio"]
