@@ -25,7 +25,7 @@ from pyspark.sql.types import ArrayType, StructType
 from .common import materialise
 from .textkernel import blocks, mix
 
-CHUNK_TOKENS, BUCKET_TOKENS = 2_000_000, 1_500_000
+CHUNK_TOKENS, BUCKET_TOKENS = 1_300_000, 1_500_000
 DISCOUNTED = 5
 END = np.uint64(0x5BD1E9955BD1E995)
 _FACTOR = np.uint64(0xD6E8FEB86659FD93)
