@@ -146,22 +146,86 @@ def profile(docs: DataFrame, id_col: str, text_col: str, words: int) -> DataFram
     return docs.select(id_col, text_col).mapInArrow(run, schema)
 
 
+def bucket_links(ids: list, sigs: np.ndarray, rejected: np.ndarray, side: np.ndarray | None, floor: int) -> list[tuple]:
+    """A spanning forest of the pairs of a bucket with enough equal bins and a rejected member.  side: only pairs of different sides count."""
+    n = len(ids)
+    parent = list(range(n))
+
+    def root(i: int) -> int:
+        while parent[i] != i:
+            parent[i] = parent[parent[i]]
+            i = parent[i]
+        return i
+
+    again = np.flatnonzero(rejected)
+    out = []
+    step = max(1, (1 << 24) // max(1, n * BINS))
+    for lo in range(0, len(again), step):
+        own = again[lo : lo + step]
+        near = (sigs[own, None, :] == sigs[None, :, :]).sum(axis=2, dtype=np.uint8) >= floor
+        if side is not None:
+            near &= side[own, None] != side[None, :]
+        for i, j in zip(*np.nonzero(near), strict=True):
+            x, y = root(int(own[i])), root(int(j))
+            if x != y:
+                parent[max(x, y)] = min(x, y)
+                p, q = ids[own[i]], ids[j]
+                out.append((min(p, q), max(p, q)))
+    return out
+
+
 def star_candidates(reps: DataFrame, floor: int) -> DataFrame:
-    """Edges from the least member of each bucket to its others, if enough bins of their signatures agree."""
+    """Edges from the least member of each bucket to its others, if enough bins of their signatures agree, and edges of the rejected ones.
+
+    A member that the centre rejects is compared with all others of its bucket (LINK_FLOOR), so two documents that share a bucket and
+    could be linked are in one group whatever the centre is.  A bucket of more than GROUP_DOCS members is split into parts, and every
+    pair of parts is compared.
+    """
     rows = reps.select("rep", F.explode("bands").alias("key"))
-    centre = rows.groupBy("key").agg(F.min("rep").alias("a"), F.count("*").alias("n")).filter("n > 1").drop("n")
-    edges = rows.join(centre, "key").filter("rep > a").select("a", F.col("rep").alias("b")).distinct()
+    centre = rows.groupBy("key").agg(F.min("rep").alias("a"), F.count("*").alias("n")).filter("n > 1")
+    spokes = rows.join(centre, "key").filter("rep > a")
+    edges = spokes.select("a", F.col("rep").alias("b")).distinct()
     sigs = reps.select("rep", "sig")
     both = edges.join(sigs.toDF("a", "sig_a"), "a").join(sigs.toDF("b", "sig_b"), "b").select("a", "b", "sig_a", "sig_b")
+    judged = StructType([both.schema["a"], both.schema["b"], *StructType.fromDDL("near boolean").fields])
 
     def run(batches):
         for t in batches:
             if t.num_rows:
                 x, y = (np.frombuffer(b"".join(t.column(i).to_pylist()), np.uint8).reshape(-1, BINS) for i in (2, 3))
-                keep = pa.array((x == y).sum(axis=1) >= floor)
-                yield pa.RecordBatch.from_arrays([t.column(i).filter(keep) for i in (0, 1)], names=["a", "b"])
+                yield pa.RecordBatch.from_arrays([t.column(0), t.column(1), pa.array((x == y).sum(axis=1) >= floor)], names=judged.names)
+
+    star = materialise(both.mapInArrow(run, judged), "near-star")
+    near = star.filter("near").select("a", "b")
+    far = star.filter("not near").select("a", F.col("b").alias("rep")).distinct()
+    # of two members the pair is decided already
+    rejected = materialise(spokes.filter("n > 2").join(far, ["a", "rep"]).select("key", "rep", "n"), "near-rejected")
+    n_rejected = rejected.count()
+    if not n_rejected:
+        return near
+    keys = rejected.select("key", "n").distinct()
+    members = rows.join(keys, "key").join(rejected.select("key", "rep", F.lit(True).alias("rejected")), ["key", "rep"], "left")
+    members = members.join(sigs, "rep").withColumn("parts", F.ceil(F.col("n") / GROUP_DOCS).cast("int"))
+    # small buckets share a task: one that fits a part goes to a slot of about GROUP_DOCS rejected members
+    slots = max(1, n_rejected // GROUP_DOCS)
+    members = members.select(
+        "rep", "key", F.coalesce("rejected", F.lit(False)).alias("rejected"), "sig", F.pmod(F.xxhash64("rep"), F.col("parts")).cast("int").alias("part"),
+        F.when(F.col("parts") > 1, F.col("key")).otherwise(F.pmod("key", F.lit(slots))).alias("slot"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("other"),
+    )
+    dealt = members.withColumn("x", F.least("part", "other")).withColumn("y", F.greatest("part", "other")).drop("other")
+
+    def solve(t: pa.Table) -> pa.Table:
+        t = t.combine_chunks().sort_by("key")
+        ids, keys = t.column("rep").to_pylist(), np.asarray(t.column("key"))
+        sigs = np.frombuffer(b"".join(t.column("sig").to_pylist()), np.uint8).reshape(-1, BINS)
+        rejected, part = np.array(t.column("rejected").to_pylist()), np.asarray(t.column("part"))
+        across = t.column("x")[0].as_py() != t.column("y")[0].as_py()
+        cut = [0, *(np.flatnonzero(keys[1:] != keys[:-1]) + 1), len(keys)]
+        found = [e for lo, hi in zip(cut[:-1], cut[1:], strict=True) for e in bucket_links(ids[lo:hi], sigs[lo:hi], rejected[lo:hi], part[lo:hi] if across else None, LINK_FLOOR)]
+        kind = t.schema.field("rep").type
+        return pa.table({"a": pa.array([p for p, _ in found], kind), "b": pa.array([q for _, q in found], kind)})
 
-    return both.mapInArrow(run, both.select("a", "b").schema)
+    return near.unionByName(dealt.groupBy("slot", "x", "y").applyInArrow(solve, near.schema)).distinct()
 
 
 def class_links(docs: DataFrame, reps: DataFrame, groups: DataFrame, id_col: str, text_col: str, words: int, percent: int) -> DataFrame:
@@ -209,7 +273,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """One row per document row: id, n_shingles, component_id, kept.
 
     1. Documents with equal shingle sets form a class, which its least id stands for; copies never meet again.
-    2. Representatives are bucketed by bands of their one-permutation signatures; a bucket gives a star of candidate edges.
+    2. Representatives are bucketed by bands of their one-permutation signatures; a bucket gives a star of candidate edges, and members
+       that its centre rejects are compared with all others of the bucket.
     3. Components of the candidate edges are groups within which every pair is decided on the full sets (in bounded parts).
     4. Components of the confirmed links give component_id.
 

@@ -185,6 +185,20 @@ def test_near_duplicates_equal_brute_force(spark, monkeypatch):
     assert got == brute_components(rows, 4, 80)
 
 
+def test_near_pair_in_buckets_of_a_shared_passage(spark):
+    """The centres of the pair's buckets hold only the common passage and reject both."""
+    word = lambda kind, i, n: [f"{kind}{i}x{j}" for j in range(n)]
+    passage = word("p", 0, 200)
+    rows = [(i, " ".join(passage + word("own", i, 300))) for i in range(2000)]
+    rows += [(i, " ".join(passage + word("own", i, 22))) for i in (50072, 50073)]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    want = {i: min(i, 50072) for i, _ in rows}
+    for size in (neardup.GROUP_DOCS, 5):  # whole buckets, and buckets in parts
+        with pytest.MonkeyPatch.context() as m:
+            m.setattr(neardup, "GROUP_DOCS", size)
+            assert {r["doc_id"]: r["component_id"] for r in neardup.near_duplicates(d).collect()} == want
+
+
 def test_near_duplicate_edges(spark, docs, empty):
     out = neardup.near_duplicates(docs).collect()
     assert len(out) == docs.count()
