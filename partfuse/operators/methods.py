@@ -18,7 +18,7 @@ from ..model import FusionResult, LabelTable
 from ..plans import DENSE_CAP, choose
 from . import kernels, measures
 from .atoms import collapse, numbered
-from .rounds import average_merge_rounds, center_splitting_rounds, local_move_rounds
+from .rounds import average_merge_rounds, center_splitting_rounds, local_move_rounds, shared_table
 
 
 def codes_of(columns: list) -> np.ndarray:
@@ -236,19 +236,54 @@ def frozen_assignment(atoms: DataFrame, labels: LabelTable, model: DataFrame) ->
     return cast.mapInArrow(run, schema)
 
 
-def sample_and_assign(labels: LabelTable, base: str = "center_splitting", sample_size: int | None = None, min_share: float = 0.01, delta: float | None = None, recluster: bool = True, seed: int = 1, sample=None, refined: bool = False, max_depth: int = 3, cap: int = DENSE_CAP, **kwargs) -> FusionResult:
+def sample_and_assign(labels: LabelTable, base: str = "center_splitting", sample_size: int | None = None, min_share: float = 0.01, delta: float | None = None, recluster: bool = True, seed: int = 1, sample=None, refined: bool = False, max_depth: int | None = None, cap: int = DENSE_CAP, **kwargs) -> FusionResult:
     """Clusters a uniform sample, places every other atom by its least cost, and clusters the leftover singletons again.
 
+    Leftovers are sampled level by level, as rows with all their copies, until the dense form takes them; each level settles the tuples
+    of its sample, so there is an end.  A caller's max_depth that leaves too many raises.
     sample: an optional condition that marks the sampled rows (for repeatable runs); else the rows with the least hash.
     """
     n = labels.df.count()
     size = min(sample_size or measures.required_sample(n, min_share, delta), cap)
+    rest, parts, log = labels, [], []
+    while True:
+        depth = len(parts)
+        done, left_atoms = _sample_level(rest, base, size, seed + depth, sample if not depth else None, refined, kwargs)
+        parts.append(_named(done, "s", depth))
+        left = left_atoms.count()
+        log.append(("leftover_atoms", left))
+        if not left:
+            break
+        if not recluster:
+            parts.append(left_atoms.withColumn("cluster", F.concat(F.lit("x"), F.xxhash64(*labels.sources).cast("string"))).withColumn("split", F.lit(True)))
+            break
+        # the rows behind the leftover tuples, so that copies weigh in the sample and in every count
+        rows = rest.df.alias("l").join(left_atoms.alias("s"), _null_safe(F.lit(True), labels.sources), "left_semi").select(*labels.sources)
+        rest = LabelTable(shared_table(rows, "leftovers"), None, labels.sources, labels.weights, labels.scale, labels.missing)
+        if left <= cap:
+            parts.append(_named(METHODS[base](rest, **kwargs).atoms, "r", depth))
+            break
+        if max_depth is not None and depth + 1 >= max_depth:
+            raise ValueError(f"{left} tuples are left after max_depth = {max_depth} samples, more than cap = {cap}")
+    atoms = parts[0]
+    for p in parts[1:]:
+        atoms = atoms.unionByName(p.select(*atoms.columns))
+    return FusionResult("sample_and_assign", labels, atoms.withColumn("atom_id", F.xxhash64(*labels.sources)), log)
+
+
+def _named(atoms: DataFrame, kind: str, depth: int) -> DataFrame:
+    sources = [c for c in atoms.columns if c not in ("cnt", "cluster", "split", "atom_id")]
+    return atoms.select(*sources, "cnt", F.concat(F.lit(f"{kind}{depth}-"), F.col("cluster").cast("string")).alias("cluster"), "split")
+
+
+def _sample_level(labels: LabelTable, base: str, size: int, seed: int, sample, refined: bool, kwargs: dict) -> tuple[DataFrame, DataFrame]:
+    """Atoms that a sample's clusters take, with cluster and split, and the leftover (labels, cnt)."""
     if sample is not None:
         part = labels.df.filter(sample)
     elif labels.id_col:
         part = labels.df.orderBy(F.xxhash64(F.col(labels.id_col), F.lit(seed))).limit(size)
     else:
-        part = labels.df.sample(min(1.0, 1.2 * size / max(1, n)), seed).limit(size)
+        part = labels.df.sample(min(1.0, 1.2 * size / max(1, labels.df.count())), seed).limit(size)
     part = part.persist(StorageLevel.MEMORY_AND_DISK)
     solved = METHODS[base](LabelTable(part, labels.id_col, labels.sources, labels.weights, labels.scale, labels.missing), **kwargs)
     if refined:
@@ -257,28 +292,9 @@ def sample_and_assign(labels: LabelTable, base: str = "center_splitting", sample
     placed = frozen_assignment(collapse(labels), labels, model)
     # sampled tuples keep the cluster that the base method gave them
     known = model.select(*labels.sources, F.col("cluster").alias("own"))
-    cond = F.lit(True)
-    for s in labels.sources:
-        cond = cond & F.col(f"l.{s}").eqNullSafe(F.col(f"s.{s}"))
-    both = placed.alias("l").join(F.broadcast(known).alias("s"), cond, "left").select(*(F.col(f"l.{s}") for s in labels.sources), F.col("l.cnt"), F.coalesce("own", F.col("l.cluster")).alias("cluster"))
-    both = both.persist(StorageLevel.MEMORY_AND_DISK)
-    done = both.filter("cluster is not null").withColumn("cluster", F.concat(F.lit("s"), F.col("cluster").cast("string"))).withColumn("split", F.lit(False))
-    rest = both.filter("cluster is null")
-    left = rest.count()
-    if recluster and left:
-        rows = rest.select(*labels.sources, F.explode(F.sequence(F.lit(1), F.col("cnt"))).alias("__copy")) if left <= cap else rest
-        sub = LabelTable(rows.select(*labels.sources), None, labels.sources, labels.weights, labels.scale, labels.missing)
-        if left <= cap:
-            again = METHODS[base](sub, **kwargs)
-        elif max_depth > 1:
-            again = sample_and_assign(sub, base, size, min_share, delta, True, seed + 1, None, refined, max_depth - 1, cap, **kwargs)
-        else:
-            again = FusionResult("rest", sub, rest.drop("cluster").withColumn("atom_id", F.xxhash64(*labels.sources)).withColumn("cluster", F.xxhash64(*labels.sources).cast("string")).withColumn("split", F.lit(True)))
-        tail = again.atoms.select(*labels.sources, "cnt", F.concat(F.lit(f"r{max_depth}-"), F.col("cluster").cast("string")).alias("cluster"), "split")
-    else:
-        tail = rest.withColumn("cluster", F.concat(F.lit("x"), F.xxhash64(*labels.sources).cast("string"))).withColumn("split", F.lit(True))
-    atoms = done.unionByName(tail.select(*done.columns))
-    return FusionResult("sample_and_assign", labels, atoms.withColumn("atom_id", F.xxhash64(*labels.sources)), [("leftover_atoms", left)])
+    both = placed.alias("l").join(F.broadcast(known).alias("s"), _null_safe(F.lit(True), labels.sources), "left").select(*(F.col(f"l.{s}") for s in labels.sources), F.col("l.cnt"), F.coalesce("own", F.col("l.cluster")).alias("cluster"))
+    both = shared_table(both, "level")
+    return both.filter("cluster is not null").withColumn("split", F.lit(False)), both.filter("cluster is null").drop("cluster")
 
 
 # --- pair tables -------------------------------------------------------------------------------------------------------

@@ -1,6 +1,7 @@
 """Worked example, guarantees against brute force, equivalences and edges of the fusion methods."""
 
 import random
+from collections import Counter
 from fractions import Fraction
 
 import numpy as np
@@ -180,6 +181,20 @@ def test_sampling(spark):
     assert M.required_sample(10**12, 0.01, 1e-12) == 3224
 
 
+def test_sampling_counts_every_copy_of_the_leftovers(spark):
+    rnd = random.Random(8)
+    tuples = [tuple(f"{c}{rnd.randrange(12)}" for c in "abc") for _ in range(150)]
+    rows = [t for t in tuples for _ in range(rnd.randrange(1, 5))]
+    t = labels_from_columns(spark.createDataFrame(rows, "c0 string, c1 string, c2 string"), None, ["c0", "c1", "c2"])
+    r = P.sample_and_assign(t, "average_merge", 15, cap=15)
+    got = {tuple(x)[:3]: x["cnt"] for x in r.atoms.select("c0", "c1", "c2", "cnt").collect()}
+    assert got == Counter(rows) and r.atoms.count() == len(got)
+    assert r.log[0][1] > 15 >= r.log[-1][1] and len(r.log) > 1
+    assert P.report(r).first()["n"] == len(rows)
+    with pytest.raises(ValueError):
+        P.sample_and_assign(t, "average_merge", 15, cap=15, max_depth=1)
+
+
 def test_planted_groups_are_found(spark):
     from partfuse.catalogue import fused_blobs
 
