@@ -215,6 +215,14 @@ def _node_costs(s, d):
 _add("node_cluster_cost_orders", f"{_costs}, h AS (SELECT DISTINCT t.id, m.cluster FROM t JOIN m ON " + " OR ".join(f"t.{c} = m.{c}" for c in TABLES["orders"][1]) + " WHERE t.id % 50 = 1) SELECT h.id, h.cluster, gain FROM h JOIN g ON h.id = g.id AND h.cluster = g.cluster")(_node_costs)
 
 
+def _all_node_costs(s, d):
+    t, m = _orders_model(s, d)
+    return M.assignment_costs(t, M.histograms(m, t.sources))
+
+
+_add("node_cluster_cost_all_orders", f"{_costs}, h AS (SELECT DISTINCT t.id, m.cluster FROM t JOIN m ON " + " OR ".join(f"t.{c} = m.{c}" for c in TABLES["orders"][1]) + ") SELECT h.id, h.cluster, gain FROM h JOIN g ON h.id = g.id AND h.cluster = g.cluster")(_all_node_costs)
+
+
 def _frozen(s, d):
     t, m = _orders_model(s, d)
     code = m.groupBy(*t.sources, "cluster").agg(F.count("*").alias("cnt"))

@@ -15,6 +15,14 @@ def test_oracle(spark, name):
     assert ok, (a[1][:3], b[1][:3])
 
 
+def test_every_order_gets_its_costs(spark):
+    d, name = "/root/testdata/sf0.001", "node_cluster_cost_all_orders"
+    ok, a, b = compare(spark, connect(d), entry.queries()[name], entry.oracle_sql()[name], d)
+    assert ok, (a[1][:3], b[1][:3])
+    at = a[0].index("id")
+    assert len({r[at] for r in a[1]}) == spark.read.parquet(f"{d}/orders.parquet").count()
+
+
 def test_entry(spark):
     df = entry.entry(spark)
     assert df.count() > 0 and {"cluster", "k", "d_total"} <= set(df.columns)
