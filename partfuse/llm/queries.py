@@ -23,7 +23,7 @@ def op3_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op4_katz_backoff(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", (fold(F.col("doc_id"), 10) == 0).alias("held_out"))
-    return katz.katz_scores(docs, "doc_id", "text", "held_out")
+    return katz.katz_scores(docs, "doc_id", "text", "held_out", order=3)
 
 
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

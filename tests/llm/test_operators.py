@@ -11,8 +11,9 @@ import pytest
 from pyspark.sql import functions as F
 
 from partfuse.llm import decontam, katz, langid, licenses, mixing, neardup, quality, toxicity, urls, warc
+from partfuse.llm.common import fold, table
 from partfuse.llm.components import connected_components
-from partfuse.llm.queries import URL_RULES
+from partfuse.llm.queries import URL_RULES, op4_katz_backoff
 from partfuse.llm.textkernel import blocks, words_hash
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -445,3 +446,11 @@ def test_katz_equals_brute_force(spark, order):
         assert r["base_score"] == pytest.approx(base, rel=1e-9)
         assert r["n_known"] == sum(uni[(w,)] > 0 for w in words)
     assert katz.katz_scores(d.limit(0), "doc_id", "text", "held_out", order).count() == 0
+
+
+def test_katz_query_backs_off_from_trigrams(spark):
+    d = "/root/testdata/sf0.001"
+    docs = table(spark, d, "documents").select("doc_id", "text", (fold(F.col("doc_id"), 10) == 0).alias("held_out"))
+    scores = lambda df: {r["doc_id"]: r["score"] for r in df.collect()}
+    got, want = scores(op4_katz_backoff(spark, d)), scores(katz.katz_scores(docs, "doc_id", "text", "held_out", 3))
+    assert got == pytest.approx(want, rel=1e-9)
