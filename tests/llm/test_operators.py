@@ -431,16 +431,28 @@ def brute_katz(docs, order):
     return out, total, grams[1], sums
 
 
-@pytest.mark.parametrize("order", [2, 3])
-def test_katz_equals_brute_force(spark, order):
+#: Production sizes, and ones that give many chunks and buckets and deal out every context of more than six words.
+KATZ_SIZES = [(2, {}), (3, {}), (3, {"chunk_tokens": 150, "bucket_tokens": 6}), (4, {"chunk_tokens": 400, "bucket_tokens": 40})]
+
+
+def katz_rows():
     rows = [(i, t, zlib.crc32(str(i).encode()) % 10 == 0) for i, t in enumerate(TEXTS) if i != 8]
-    rows += [(20 + i, " ".join(np.random.default_rng(i).choice(VOCAB[:12], 40)), i % 7 == 0) for i in range(20)]
-    d = spark.createDataFrame(rows, "doc_id long, text string, held_out boolean")
+    return rows + [(20 + i, " ".join(np.random.default_rng(i).choice(VOCAB[:12], 40)), i % 7 == 0) for i in range(20)] + [(41, "", False), (42, VOCAB[0], True)]
+
+
+@pytest.mark.parametrize(("order", "sizes"), KATZ_SIZES)
+def test_katz_equals_brute_force(spark, order, sizes):
+    rows = katz_rows()
+    rows += [rows[-3]]  # a repeated row counts twice
+    d = spark.createDataFrame([(*r, 7) for r in rows], "doc_id long, text string, held_out boolean, n_tokens long")
     want, total, uni, sums = brute_katz(rows, order)
     assert all(s == pytest.approx(1) for s in sums)
-    for r in katz.katz_scores(d, "doc_id", "text", "held_out", order).collect():
+    texts = {i: t for i, t, _ in rows}
+    got = katz.katz_scores(d, "doc_id", "text", "held_out", order, **sizes).collect()
+    assert len(got) == len(rows)
+    for r in got:
         assert r["score"] == pytest.approx(want[r["doc_id"]], rel=1e-9) and r["train_tokens"] == total
-        words = [*WORD.findall((dict((i, t) for i, t, _ in rows)[r["doc_id"]] or "").lower().replace("É".lower(), "É")), "\x00end"]
+        words = [*WORD.findall((texts[r["doc_id"]] or "").lower().replace("É".lower(), "É")), "\x00end"]
         assert r["n_tokens"] == len(words)
         base = sum(math.log10((uni[(w,)] + 0.1) / (total + 0.1 * (len(uni) + 1))) for w in words)
         assert r["base_score"] == pytest.approx(base, rel=1e-9)
@@ -448,6 +460,50 @@ def test_katz_equals_brute_force(spark, order):
     assert katz.katz_scores(d.limit(0), "doc_id", "text", "held_out", order).count() == 0
 
 
+def test_katz_scores_a_long_text_and_a_corpus_without_training_rows(spark):
+    rows = [(0, prose(30000, 2), False), (1, prose(3000, 2), True), (2, None, True)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, held_out boolean")
+    want = brute_katz(rows, 3)[0]
+    assert {r["doc_id"]: r["score"] for r in katz.katz_scores(d, "doc_id", "text", "held_out", 3).collect()} == pytest.approx(want, rel=1e-9)
+    none = katz.katz_scores(d.withColumn("held_out", F.lit(True)), "doc_id", "text", "held_out", 3).collect()
+    assert {(r["score"], r["n_known"], r["train_tokens"]) for r in none} == {(0.0, 0, 0)}
+
+
+def test_katz_tables_hold_counts_and_weights(spark):
+    rows = [r for r in katz_rows() if r[0] >= 20]
+    d = spark.createDataFrame(rows, "doc_id long, text string, held_out boolean")
+    model = katz.fit(d, "doc_id", "text", "held_out", 3, chunk_tokens=300, bucket_tokens=20)
+    _, _, uni, _ = brute_katz(rows, 3)
+    name = {r["number"]: r["word"] for r in katz.words_of(model).collect()}
+    hashed = {int(h.view(np.int64)): w for w, h in zip([w for (w,) in uni if w != "\x00end"], words_hash([w for (w,) in uni if w != "\x00end"]), strict=True)} | {int(katz.END.view(np.int64)): "\x00end"}
+    spell = lambda numbers: tuple(hashed[name[x]] for x in numbers)
+    grams = [None, uni, Counter(), Counter()]
+    for _, t, held in rows:
+        if not held:
+            s = ["\x00end"] * 2 + WORD.findall(t) + ["\x00end"]
+            for x in range(2, len(s)):
+                for k in (2, 3):
+                    grams[k][tuple(s[x - k + 1 : x + 1])] += 1
+    s = model.smoothing
+    assert {(hashed[r["word"]],): r["n"] for r in katz.words_of(model).collect()} == dict(uni)
+    chance = {(): {w: float(s.unigram(np.array([n]))[0]) for (w,), n in uni.items()}}
+    for k in (2, 3):
+        stored = katz.ngrams_of(model, k).collect()
+        assert {(*spell(r["context"]), *spell([r["word"]])): r["n"] for r in stored} == dict(grams[k]) and len(stored) == len(grams[k])
+        assert all(r["discounted"] == pytest.approx(float(s.mass(k, np.array([r["n"]]))[0])) for r in stored)
+        own = {spell(r["context"]): {} for r in stored}
+        for r in stored:
+            own[spell(r["context"])][spell([r["word"]])[0]] = r["discounted"]
+        for r in katz.contexts_of(model, k).collect():
+            h = spell(r["context"])
+            assert r["total"] == sum(n for g, n in grams[k].items() if g[:-1] == h)
+            p = {w: m / r["room"] for w, m in own[h].items()}
+            below = chance[h[1:]]
+            # the stored weight leaves exactly the room that all other words take by the order below
+            assert sum(p.values()) + r["weight"] * (1 - sum(below[w] for w in p)) == pytest.approx(1)
+            chance[h] = {w: p.get(w, r["weight"] * below[w]) for w in below}
+
+
 def test_katz_query_backs_off_from_trigrams(spark):
     d = "/root/testdata/sf0.001"
     docs = table(spark, d, "documents").select("doc_id", "text", (fold(F.col("doc_id"), 10) == 0).alias("held_out"))
