@@ -1,11 +1,18 @@
 """License scans: winnowed fingerprints of license templates in an inverted index pick candidates, banded alignment decides.
 
-A fingerprint is the least hash of each window of WINDOW consecutive runs of GRAM words, so a document and a template that share
-GRAM + WINDOW - 1 words in a row share a fingerprint.  Hits of one template whose diagonals and places are close form a candidate region;
-the template is aligned with that region inside a band of diagonals, and the share of its words that match in order is its coverage.
-
-Whole texts are scanned.  Defined results: null and empty texts match nothing; every separate occurrence of a template is a row of its
-own; a repeated document row is reported again; an empty table gives an empty result.
+A fingerprint is the least hash of each window of WINDOW consecutive runs of GRAM words, chosen alike in documents and templates, so a document and
+a template that share GRAM + WINDOW - 1 words in a row share a fingerprint.  A template of fewer than SHORT words has too few windows for
+that: all its runs of SHORT_GRAM words (or its one word) are indexed, and looked up at every place of a document.  Hits of one template on one
+diagonal are a candidate.  One that has too few of the template's words nearby to reach the coverage is dropped, else the
+template is aligned inside a band around its diagonal, and the share of its words that match in order is its coverage.
+
+What is found: every occurrence that reaches the coverage inside the band and keeps such a run unbroken.  With a coverage of 0.8, a template of less
+than 10 words has one word changed at most, so without insertions two words in a row are left from four words on.
+
+Whole texts are scanned.  Defined results: null and empty texts match nothing, and neither do null and empty templates; every separate occurrence of a
+template is a row of its own; templates that cover the same words are each reported, in the order of their names; a repeated document row is reported
+again; an empty table, or no templates, gives an empty result; of the documents' columns only id and text are read, and where the id column has the
+name of a result column it is returned as ``doc_<name>``.
 """
 
 from __future__ import annotations
@@ -15,23 +22,15 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import StructType
+from pyspark.sql.types import StructField, StructType
 
+from .license_texts import TEMPLATES
 from .textkernel import NOT_ALNUM, Block, blocks
 
 GRAM, WINDOW, BAND, COVERAGE = 3, 2, 6, 0.8
+SHORT, SHORT_GRAM = 10, 2
 MAX_TEMPLATE_BYTES = 8 << 20
 
-#: Short public license notices; callers pass their own table of templates for more.
-TEMPLATES = {
-    "apache-2.0": "Licensed under the Apache License, Version 2.0",
-    "apache-2.0-notice": "Licensed under the Apache License, Version 2.0 (the \"License\"); you may not use this file except in compliance with the License. You may obtain a copy of the License at",
-    "cc-by-nc-4.0": "Licensed under CC BY-NC 4.0",
-    "gpl-3.0": "This work is licensed under the GNU General Public License, version 3",
-    "mit": "Released under the MIT License",
-    "mit-grant": "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction",
-}
-
 
 def winnow(hashes: np.ndarray) -> np.ndarray:
     """Positions chosen by winnowing: the last least hash of every window; all positions where there are fewer than a window."""
@@ -71,45 +70,57 @@ def align(doc: np.ndarray, template: np.ndarray, diagonal: int) -> tuple[int, in
 
 
 class TemplateIndex:
-    """Inverted index from fingerprint to (template, place)."""
+    """Inverted indexes from fingerprint to (template, place), by the words of a run: GRAM ones winnowed, shorter ones whole."""
 
     def __init__(self, templates: dict[str, str], coverage: float = COVERAGE):
-        self.names, self.coverage = sorted(templates), coverage
+        self.names, self.coverage = sorted(n for n, t in templates.items() if t), coverage
         self.words: list[np.ndarray] = []
-        value, owner, place = [], [], []
-        for b in blocks(pc.utf8_lower(pa.array([templates[n] or "" for n in self.names], pa.large_string())), lower=False, separators=NOT_ALNUM):
-            h, at = b.shingles(GRAM)
-            cut = np.searchsorted(at, b.offsets)
+        found: dict[int, list[tuple]] = {}
+        for b in blocks(pc.utf8_lower(pa.array([templates[n] for n in self.names], pa.large_string())), lower=False, separators=NOT_ALNUM):
+            grams = {g: b.shingles(g) for g in range(1, GRAM + 1)}
             for i in range(b.docs):
-                own = h[cut[i] : cut[i + 1]]
-                pick = np.arange(len(own))  # all of the template's, so that any choice of a document's windows is found
-                value.append(own[pick])
-                owner.append(np.full(len(pick), len(self.words)))
-                place.append(pick)
-                self.words.append(b.hash[b.offsets[i] : b.offsets[i + 1]])
-        self.value, self.owner, self.place = (np.concatenate(x) if x else np.zeros(0, np.uint64) for x in (value, owner, place))
-        order = np.argsort(self.value, kind="stable")
-        self.value, self.owner, self.place = self.value[order], self.owner[order], self.place[order]
-        self.filter = np.zeros(1 << 16, dtype=bool)
-        self.filter[(self.value & np.uint64(0xFFFF)).astype(np.int64)] = True
+                words = b.hash[b.offsets[i] : b.offsets[i + 1]]
+                g = GRAM if len(words) >= SHORT else min(SHORT_GRAM, len(words))
+                if g:
+                    h, at = grams[g]
+                    own = h[(at >= b.offsets[i]) & (at < b.offsets[i + 1])]
+                    pick = winnow(own) if g == GRAM else np.arange(len(own))
+                    found.setdefault(g, []).append((own[pick], np.full(len(pick), len(self.words)), pick))
+                self.words.append(words)
+        self.index: dict[int, tuple[np.ndarray, ...]] = {}
+        for g, parts in found.items():
+            value, owner, place = (np.concatenate(x) for x in zip(*parts, strict=True))
+            order = np.argsort(value, kind="stable")
+            maybe = np.zeros(1 << 16, dtype=bool)
+            maybe[(value & np.uint64(0xFFFF)).astype(np.int64)] = True
+            self.index[g] = value[order], owner[order], place[order], maybe
 
     def hits(self, b: Block) -> np.ndarray:
         """Rows (document, template, diagonal, place) of the fingerprints that documents share with templates."""
-        h, at = b.shingles(GRAM)
-        if not len(h) or not len(self.value):
-            return np.zeros((0, 4), np.int64)
-        maybe = np.flatnonzero(self.filter[(h & np.uint64(0xFFFF)).astype(np.int64)])
-        maybe = maybe[np.isin(h[maybe], self.value)]
-        if not len(maybe):
-            return np.zeros((0, 4), np.int64)
-        cut = np.searchsorted(at, b.offsets)
         out = []
-        for i in np.unique(b.doc[at[maybe]]):
-            own = h[cut[i] : cut[i + 1]]
-            for p in winnow(own):
-                lo, hi = np.searchsorted(self.value, own[p], "left"), np.searchsorted(self.value, own[p], "right")
-                out += [(int(i), int(self.owner[x]), int(p - self.place[x]), int(p)) for x in range(lo, hi)]
-        return np.array(sorted(out), dtype=np.int64).reshape(-1, 4)
+        for g, (value, owner, place, maybe) in self.index.items():
+            h, at = b.shingles(g)
+            near = np.flatnonzero(maybe[(h & np.uint64(0xFFFF)).astype(np.int64)])
+            near = near[value[np.minimum(np.searchsorted(value, h[near]), len(value) - 1)] == h[near]]
+            if g == GRAM:  # only a document's own fingerprints count
+                cut = np.searchsorted(at, b.offsets)
+                docs = np.unique(b.doc[at[near]])
+                chosen = np.concatenate([cut[i] + winnow(h[cut[i] : cut[i + 1]]) for i in docs]) if len(docs) else near
+                near = np.intersect1d(near, chosen, assume_unique=True)
+            lo, n = np.searchsorted(value, h[near], "left"), np.searchsorted(value, h[near], "right")
+            n -= lo
+            which = np.repeat(lo, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+            doc = np.repeat(b.doc[at[near]], n)
+            p = np.repeat(at[near] - b.offsets[b.doc[at[near]]], n)
+            out.append(np.stack([doc, owner[which], p - place[which], p], axis=1))
+        rows = np.concatenate(out) if out else np.zeros((0, 4), np.int64)
+        return rows[np.lexsort(rows.T[::-1])]
+
+    def _enough(self, doc: np.ndarray, template: int, diagonal: int) -> bool:
+        """Whether the band around a diagonal has words enough of the template for its coverage."""
+        words = self.words[template]
+        near = doc[max(0, diagonal - BAND) : max(0, diagonal + len(words) + 2 * BAND)]
+        return int(np.isin(words, near).sum()) >= self.coverage * len(words)
 
     def scan(self, text: pa.Array) -> tuple[list[int], dict[str, list]]:
         rows: list[int] = []
@@ -118,23 +129,24 @@ class TemplateIndex:
             hits = self.hits(b)
             i, done = 0, {}  # done: words of a document that an occurrence of a template has taken
             while i < len(hits):
-                doc, template, diagonal, last = (int(x) for x in hits[i])
+                doc, template, diagonal, place = (int(x) for x in hits[i])
                 taken = done.get((doc, template), 0)
-                if last < taken:
+                if place < taken:
                     i += 1
                     continue
-                j = i + 1
-                while j < len(hits) and tuple(hits[j, :2]) == (doc, template) and hits[j, 2] - diagonal <= BAND and abs(hits[j, 3] - last) <= len(self.words[template]) + BAND:
-                    last = hits[j, 3]
-                    j += 1
-                at = b.offsets[doc] + taken
-                matched, first, end = align(b.hash[at : b.offsets[doc + 1]], self.words[template], diagonal - taken)
-                if matched < self.coverage * len(self.words[template]):
-                    i = j
+                at, words = b.offsets[doc] + taken, self.words[template]
+                rest = b.hash[at : b.offsets[doc + 1]]
+                matched = 0
+                if self._enough(rest, template, diagonal - taken):
+                    matched, first, end = align(rest, words, diagonal - taken)
+                if matched < self.coverage * len(words):
+                    same = hits[i, :3]
+                    while i < len(hits) and (hits[i, :3] == same).all():  # these would be aligned alike
+                        i += 1
                     continue
                 chars = lambda stop, d=doc: int(((b.buf[b.starts[d] : stop] & 0xC0) != 0x80).sum())
                 rows.append(b.first + doc)
-                for k, v in (("template", self.names[template]), ("coverage", matched / len(self.words[template])), ("matched_words", matched), ("span_begin", chars(b.begin[at + first])), ("span_end", chars(b.end[at + end]))):
+                for k, v in (("template", self.names[template]), ("coverage", matched / len(words)), ("matched_words", matched), ("span_begin", chars(b.begin[at + first])), ("span_end", chars(b.end[at + end]))):
                     out[k].append(v)
                 done[doc, template] = taken + end + 1  # another occurrence may begin after it
                 i += 1
@@ -151,8 +163,10 @@ def templates_from(df: DataFrame, name_col: str, text_col: str) -> dict[str, str
 
 def scan_licenses(docs: DataFrame, templates: dict[str, str] | None = None, id_col: str = "doc_id", text_col: str = "text", coverage: float = COVERAGE) -> DataFrame:
     """One row per occurrence: id, template, coverage, matched_words, span_begin and span_end (characters, end exclusive)."""
-    index = TemplateIndex(templates or TEMPLATES, coverage)
-    schema = StructType([docs.schema[id_col], *StructType.fromDDL("template string, coverage double, matched_words int, span_begin long, span_end long").fields])
+    index = TemplateIndex(TEMPLATES if templates is None else templates, coverage)
+    found = StructType.fromDDL("template string, coverage double, matched_words int, span_begin long, span_end long").fields
+    own = docs.schema[id_col]
+    schema = StructType([StructField(f"doc_{id_col}" if id_col in {f.name for f in found} else id_col, own.dataType, own.nullable), *found])
 
     def run(batches):
         for t in batches:
