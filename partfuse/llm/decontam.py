@@ -4,11 +4,15 @@ Words are runs of letters and digits, lower-cased; a shingle is five words (a sh
 fall into classes by the power of two above their number of shingles.  A class has its own number of MinHash bins, twice that
 power, so that however long a document is, an item shingle survives as the minimum of its bin with a probability above 0.78;
 an item of m contained shingles is then missed with a probability under 0.22^m.  A candidate shares one bin minimum with
-an item's signature of that class; containment is then counted on the words themselves.
+an item's signature of that class; containment is then counted on the words themselves.  An item of fewer than FEW shingles is not left to
+that chance: any of its shingles in a document makes it a candidate there, so short items are found exactly.
 
 Items are searched in blocks of bounded size against all documents, so only a block is ever sent to the executors.
 
-Defined results: null or empty texts and items match nothing; equal items are each reported; a repeated document row is reported again.
+Defined results: null or empty texts and items match nothing; a text of any length is searched whole; equal items, and items that tie at a document, are each
+reported; a repeated document row is reported again, and so is a repeated item row; an empty table on either side gives an empty result
+(``drop_leaks`` then keeps all rows); ``drop_leaks`` passes all columns on whatever their names; where the documents' id column has the name of a result
+column, ``find_leaks`` returns it as ``doc_<name>``.
 """
 
 from __future__ import annotations
@@ -25,7 +29,7 @@ from pyspark.sql.types import StructField, StructType
 
 from .textkernel import NOT_ALNUM, Block, blocks
 
-WORDS, THRESHOLD = 5, 0.8
+WORDS, THRESHOLD, FEW = 5, 0.8, 8
 BLOCK_BYTES = 16 << 20
 _FILTER = 1 << 21
 
@@ -48,6 +52,12 @@ def bin_minima(sorted_hashes: np.ndarray, bits: int) -> np.ndarray:
     return sorted_hashes[first]
 
 
+def _owners(value: np.ndarray, owner: np.ndarray, wanted: np.ndarray) -> np.ndarray:
+    """Owners of the wanted hashes in a sorted index."""
+    lo, hi = np.searchsorted(value, wanted, "left"), np.searchsorted(value, wanted, "right")
+    return np.concatenate([owner[a:b] for a, b in zip(lo[hi > lo], hi[hi > lo], strict=True)] or [np.zeros(0, np.int64)])
+
+
 class ItemIndex:
     """Signatures of the items by shingle length and document class, built on first use."""
 
@@ -71,6 +81,14 @@ class ItemIndex:
             bits = np.zeros(_FILTER, dtype=bool)
             bits[(np.concatenate([h for _, h in per]) & np.uint64(_FILTER - 1)).astype(np.int64)] = True
             self.bits[k] = bits
+        #: Shingles of the items with fewer than FEW, with their owners, sorted.
+        self.few: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        for k, per in self.hashes.items():
+            short = [(h, np.full(len(h), i)) for i, h in per if len(h) < FEW]
+            if short:
+                value, owner = (np.concatenate(x) for x in zip(*short, strict=True))
+                order = np.argsort(value, kind="stable")
+                self.few[k] = value[order], owner[order]
         self._signatures: dict[tuple[int, int], tuple[np.ndarray, np.ndarray]] = {}
 
     def signature(self, k: int, bits: int) -> tuple[np.ndarray, np.ndarray]:
@@ -87,8 +105,10 @@ class ItemIndex:
         mine = bin_minima(own, class_of(len(own)))
         value, owner = self.signature(k, class_of(len(own)))
         mine = mine[self.bits[k][(mine & np.uint64(_FILTER - 1)).astype(np.int64)]]
-        lo, hi = np.searchsorted(value, mine, "left"), np.searchsorted(value, mine, "right")
-        return np.unique(np.concatenate([owner[a:b] for a, b in zip(lo, hi, strict=True)] or [np.zeros(0, np.int64)]))
+        found = [_owners(value, owner, mine)]
+        if k in self.few:
+            found.append(_owners(*self.few[k], own[self.bits[k][(own & np.uint64(_FILTER - 1)).astype(np.int64)]]))
+        return np.unique(np.concatenate(found))
 
     def search(self, text: pa.Array) -> tuple[list[int], dict[str, list]]:
         rows, out = [], {"item": [], "shared": [], "total": []}
@@ -127,9 +147,11 @@ def item_blocks(items: DataFrame, item_col: str, text_col: str, threshold: float
 def find_leaks(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", threshold: float = THRESHOLD) -> DataFrame:
     """One row per document row and item of which the document holds at least the threshold's share of shingles."""
     item_type = items.schema[item_col].dataType
-    schema = StructType([docs.schema[id_col], StructField("item_id", item_type), *StructType.fromDDL("shared_shingles int, item_shingles int, containment double").fields])
+    found = [StructField("item_id", item_type), *StructType.fromDDL("shared_shingles int, item_shingles int, containment double").fields]
+    own = docs.schema[id_col]
+    schema = StructType([StructField(f"doc_{id_col}" if id_col in {f.name for f in found} else id_col, own.dataType, own.nullable), *found])
     id_type = to_arrow_type(item_type)
-    source, out = docs.select(F.col(id_col), F.col(text_col).alias("__text")), None
+    source, out = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), None
     for index in item_blocks(items, item_col, item_text, threshold):
 
         def run(batches, index=index):
