@@ -7,14 +7,24 @@ from pyspark.sql import functions as F
 
 from .common import delete_folder, shared_folder
 
+SALTS = 128
+
+
+def _with_least(edges: DataFrame) -> DataFrame:
+    """edges (u, v) with m, the least v of each u.  A hub's edges stay dealt out over SALTS keys in the aggregate and in the join."""
+    salted = edges.withColumn("salt", F.pmod(F.xxhash64("v"), F.lit(SALTS)))
+    part = salted.groupBy("u", "salt").agg(F.min("v").alias("m"))
+    least = part.groupBy("u").agg(F.min("m").alias("least"))
+    known = part.select("u", "salt").join(least, "u").select("u", "salt", F.col("least").alias("m"))
+    return salted.join(known, ["u", "salt"]).select("u", "v", "m")
+
 
 def _stars(edges: DataFrame) -> DataFrame:
     """One large-star and one small-star step on edges (u, v) with u > v."""
     both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("m", "u").alias("m"))
-    large = both.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u > v").distinct()
-    root = large.groupBy("u").agg(F.min("v").alias("m"))
-    small = large.join(root, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(root.select("u", F.col("m").alias("v")))
+    large = _with_least(both).filter("v > u").select(F.col("v").alias("u"), F.least("m", "u").alias("v")).distinct()
+    small = _with_least(large)
+    small = small.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(small.select("u", F.col("m").alias("v")))
     return small.filter("u > v").distinct()
 
 
