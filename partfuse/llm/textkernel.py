@@ -12,7 +12,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-BLOCK = 1 << 20
+BLOCK = 1 << 18
 _U = np.uint64
 _MULT = 0x9E3779B97F4A7C15 | 1
 _INV = pow(_MULT, -1, 1 << 64)
@@ -50,7 +50,7 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
             t = np.full(size, base, dtype=_U)
             t[0] = 1
             out.append(np.multiply.accumulate(t))
-        if size <= BLOCK * 4:
+        if size <= 1 << 22:
             _tables[size] = (out[0], out[1])
         else:
             return out[0], out[1]
