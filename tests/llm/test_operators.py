@@ -250,6 +250,22 @@ def test_decontamination_equals_brute_force(spark, docs, empty):
     assert decontam.drop_leaks(docs, it).columns == docs.columns
 
 
+@pytest.mark.parametrize("m", [1, 2, 3, 7, 8, 12])
+def test_decontamination_recall_by_item_length(spark, m):
+    """Items of m shingles in long documents: short ones are all found, longer ones but for 0.22^m."""
+    docs, items, want = [], [], set()
+    for i in range(60):
+        item = prose(4 + m, 40_000 + 100 * m + i)
+        docs.append((i, prose(300, 50_000 + i) + " " + item + " " + prose(300, 60_000 + i)))
+        items.append((i, item))
+        want.add((i, i))
+    d, it = spark.createDataFrame(docs, "item_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    found = decontam.find_leaks(d, it, "item_id")
+    assert found.columns[:2] == ["doc_item_id", "item_id"]
+    got = {(r["doc_item_id"], r["item_id"]) for r in found.collect()}
+    assert want <= got and len(got) <= 62
+
+
 # --- licenses ----------------------------------------------------------------------------------------------------------
 
 
@@ -262,7 +278,60 @@ def test_license_spans(spark, docs, empty):
     apache = got[50, "apache-2.0", t.index("LICENSED")]
     assert apache["coverage"] == 1.0 and t[apache["span_begin"] : apache["span_end"]].endswith("2.0")
     assert len([k for k in got if k[0] == 51]) == 2 and {k[0] for k in got} == {50, 51}
-    assert licenses.scan_licenses(empty).count() == 0
+    assert licenses.scan_licenses(empty).count() == 0 and licenses.scan_licenses(d, {}).count() == 0
+    assert licenses.scan_licenses(d, {"none": None, "blank": " "}).count() == 0
+    one = licenses.scan_licenses(spark.createDataFrame([(1, "the word Copyleft here")], "template long, text string"), {"word": "copyleft", "two": "mit license"}, "template")
+    assert [(r["doc_template"], r["template"]) for r in one.collect()] == [(1, "word")]
+
+
+def brute_matches(doc, template):
+    """Most words of the template that match in order within the band, over all diagonals."""
+    best = 0
+    for diagonal in range(-len(template), len(doc)):
+        row = [0] * (2 * licenses.BAND + 2)
+        for t, w in enumerate(template):
+            now = [0] * len(row)
+            for k in range(len(row) - 1):
+                d = diagonal - licenses.BAND + k + t
+                hit = row[k] + 1 if 0 <= d < len(doc) and doc[d] == w else 0
+                now[k] = max(row[k + 1], now[k - 1] if k else 0, hit)
+            row = now
+        best = max(best, *row)
+    return best
+
+
+def test_license_scan_equals_brute_force(spark):
+    """Templates short and long with words changed, dropped and added: found where the coverage is reached and a run is left."""
+    templates = {f"t{i}": prose(n, 80_000 + i) for i, n in enumerate((2, 4, 5, 7, 9, 12, 20, 40))}
+    rows, rng = [], np.random.default_rng(5)
+    for i in range(160):
+        w = templates[f"t{i % 8}"].split()
+        for _ in range(int(rng.integers(0, max(2, len(w) // 4)))):
+            at = int(rng.integers(0, len(w)))
+            w[at : at + 1] = [[], ["changed"], [w[at], "added"]][int(rng.integers(0, 3))]
+        rows.append((i, " ".join(["before"] * int(rng.integers(0, 9)) + w + ["after"] * int(rng.integers(0, 9)))))
+    rows.append((900, "left Released under an MIT License right"))
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {(r["doc_id"], r["template"]): r["matched_words"] for r in licenses.scan_licenses(d, templates).collect()}
+    for i, t in rows:
+        doc = t.lower().split()
+        for name, text in templates.items():
+            template = text.lower().split()
+            best = brute_matches(doc, template)
+            if best < licenses.COVERAGE * len(template):
+                assert (i, name) not in got
+                continue
+            run = licenses.GRAM + licenses.WINDOW - 1 if len(template) >= licenses.SHORT else min(licenses.SHORT_GRAM, len(template))
+            grams = {tuple(template[j : j + run]) for j in range(len(template) - run + 1)}
+            if grams & {tuple(doc[j : j + run]) for j in range(len(doc) - run + 1)}:
+                assert got.get((i, name), 0) == best, (t, text)
+    assert [r["template"] for r in licenses.scan_licenses(d.filter("doc_id = 900")).collect()] == ["mit"]
+    # whole texts with a few changes
+    long = [(i, "x " + t.replace("software", "program", 2) + " y") for i, t in enumerate(licenses.TEMPLATES.values())]
+    found = {(r["doc_id"], r["template"]) for r in licenses.scan_licenses(spark.createDataFrame(long, "doc_id long, text string")).collect()}
+    assert {(i, n) for i, n in enumerate(licenses.TEMPLATES)} <= found
+
+
 
 
 # --- WARC --------------------------------------------------------------------------------------------------------------
@@ -281,6 +350,10 @@ def test_warc_round_trip(spark):
         first = min(j for j, _, g in rows if (g or "") == (h or ""))
         want.append((i, len(data), base64.b32encode(hashlib.sha1(data).digest()).decode(), "response" if first == i else "revisit", "" if first == i else first))
     assert got == sorted(want)
+    # rows that share an id are captures of their own
+    shared = spark.createDataFrame([(5, "u", "x"), (5, "v", "yyyy"), (4, "w", "x"), (None, "n", "yyyy")], "page_id long, url string, html string")
+    got = {(r["page_id"], r["target"]): (r["payload_bytes"], r["record_type"], r["refers_to"]) for r in warc.round_trip(shared).collect()}
+    assert got == {(5, "u"): (1, "revisit", 4), (5, "v"): (4, "response", None), (4, "w"): (1, "response", None), (None, "n"): (4, "revisit", 5)}
     small = {r["page_id"]: r for r in warc.round_trip(pages, min_revisit=2).collect()}
     assert small[5]["record_type"] == "response" and small[8]["record_type"] == "response"
     assert warc.round_trip(pages.limit(0)).count() == 0
@@ -297,10 +370,43 @@ def test_warc_payload_and_transactions(spark):
     nested = {r["response"]["page"]: r for r in warc.captures(records).collect()}
     assert nested["1"]["response"]["payload"].decode() == "héllo" and nested["2"]["response"]["payload"] is None
     assert nested["2"]["request"]["target"] == "http://a/" and nested["2"]["metadata"]["payload_bytes"] == 6
+    assert nested["2"]["response"]["refers_to_page"] == "1" and nested["2"]["response"]["refers_to_target"] == "http://a/"
     with pytest.raises(ValueError):
         list(warc.parse(b"WARC/1.1\r\nContent-Length: 5\r\n\r\nab"))
 
 
+def test_warc_members_and_sizes(spark, tmp_path):
+    import gzip
+    import io
+    import zlib
+
+    from partfuse.llm.common import shared_folder
+
+    noise = np.random.default_rng(1).integers(1, 0x7F, 60_000, dtype=np.uint8).tobytes().decode()
+    rows = [(i, f"http://a/{i}", noise[: 3000 * (i % 7)] + str(i) + "\0" * (i % 5) * 40) for i in range(120)] + [(500, "big", noise * 20)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").coalesce(2)
+    path = shared_folder(spark, "warc-test")
+    warc.write_archives(pages, path, archive_bytes=100_000)
+    files = [bytes(r["content"]) for r in spark.read.format("binaryFile").load(path).collect()]
+    assert sum(len(f) > 120_000 for f in files) == 1  # the large capture has an archive of its own
+    records = 0
+    for data in files:  # every member is a record, or empty
+        while data:
+            d = zlib.decompressobj(31)
+            text, data = d.decompress(data), d.unused_data
+            assert d.eof and (not text or len(list(warc.parse(text))) == 1)
+            records += bool(text)
+    assert records == 3 * len(rows)
+    got = {r["page"]: bytes(r["payload"]).decode() for r in warc.read_records(spark, path, with_payload=True).filter("type = 'response'").collect()}
+    assert got == {str(i): t for i, _, t in rows}
+    # other makers: one member for a whole archive, and plain files
+    whole = b"".join(gzip.GzipFile(fileobj=io.BytesIO(f)).read() for f in files)
+    (tmp_path / "in").mkdir()
+    (tmp_path / "in/a.warc.gz").write_bytes(gzip.compress(whole))
+    (tmp_path / "in/b.warc").write_bytes(whole)
+    assert warc.read_records(spark, f"file://{tmp_path}/in").count() == 6 * len(rows)
+
+
 # --- URLs --------------------------------------------------------------------------------------------------------------
 
 
@@ -336,6 +442,8 @@ def brute_witten_bell(good, text):
 def test_url_filter(spark):
     made = [f"https://a{i}.example.org/en/2{i}" for i in range(6)] + [f"http://B{i}.shop.com/de/{i}" for i in range(6)] + ["https://example.org/es/1", "http://x.example.org/en/12?q#f", "http://c.com/fr/", "http://d.net/en/5", "http://shop.com/it", "http://e.net", None, "", "no scheme", "a://b://c/d", "http://org/", "http://borg/fr/", "http://E.ORG?x"]
     pages = spark.createDataFrame([(i, u, "clash") for i, u in enumerate([*made, made[0]])], "page_id long, url string, host string")
+    kept = urls.judge(pages, URL_RULES, ["page_id", "host"])
+    assert kept.columns[:2] == ["page_id", "kept_host"] and {r["kept_host"] for r in kept.collect()} == {"clash"}
     out = urls.judge(pages, URL_RULES, ["page_id"]).collect()
     assert len(out) == len(made) + 1
     by, rules = {r["page_id"]: r for r in out}, {}
