@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, StructType
 
-from .common import materialise
+from .common import materialise, materialise_bucketed
 from .packing import pack, pack_flags, pack_sorted, unpack, unpack_flags, unpack_sorted
 from .textkernel import blocks, mix
 
@@ -63,11 +63,15 @@ def distinct(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.n
 
 
 def pack_corpus(docs: DataFrame, id_col: str, text_col: str, held_col: str, chunk_tokens: int = CHUNK_TOKENS) -> DataFrame:
-    """One row per chunk: its documents' ids, token counts, local vocabulary (sorted word hashes) and codes."""
+    """One row per chunk: its documents' ids, token counts, local vocabulary (word hashes, frequent ones first) and codes."""
     schema = StructType.fromDDL("chunk long, held boolean, n_tokens long, lengths binary, vocabulary binary, codes binary").add("ids", ArrayType(docs.schema[id_col].dataType))
 
     def flush(chunk: int, held: bool, ids, lengths, words) -> pa.RecordBatch:
         vocabulary, codes, _, _ = distinct(np.concatenate(words))
+        order = np.lexsort((vocabulary, -np.bincount(codes)))  # small codes for frequent words pack better
+        rank = np.empty(len(order), np.int64)
+        rank[order] = np.arange(len(order))
+        vocabulary, codes = vocabulary[order], rank[codes]
         own = pa.concat_arrays(ids)
         lists = pa.ListArray.from_arrays(pa.array([0, len(own)], pa.int32()), own)
         binary = [pa.array([x], pa.binary()) for x in (pack(np.concatenate(lengths)), pack_sorted(vocabulary), pack(codes))]
@@ -110,10 +114,15 @@ class Plan:
 
 
 class Chunk:
-    """A chunk's tokens and distinct n-grams.  Local codes are in the order of the words' global numbers."""
+    """A chunk's tokens and distinct n-grams.  Local codes are in the order of the words' global numbers.
+
+    ids and counts: the answers to its words, which are sorted by hash.
+    """
 
     def __init__(self, row: dict, ids: np.ndarray, counts: np.ndarray):
         self.held, self.lengths = row["held"], unpack(row["lengths"])
+        back = np.argsort(np.argsort(unpack_sorted(row["vocabulary"])))
+        ids, counts = ids[back], counts[back]
         order = np.argsort(ids)
         rank = np.empty(len(ids), np.int64)
         rank[order] = np.arange(len(ids))
@@ -207,7 +216,7 @@ class Chunk:
 
 ASK = "bucket int, chunk long, held boolean, parts array<binary>"
 ANSWER = "part string, bucket int, chunk long, parts array<binary>, stats array<long>, low double"
-_STATE = ["chunk", "held", "n_tokens", "lengths", "codes"]
+_STATE = ["chunk", "held", "n_tokens", "lengths", "vocabulary", "codes"]
 
 
 def _batch(schema: str, rows: list[tuple]) -> pa.RecordBatch:
@@ -224,6 +233,8 @@ def ask_words(corpus: DataFrame, bits: int) -> DataFrame:
             for r in t.to_pylist():
                 words, codes = unpack_sorted(r["vocabulary"]), unpack(r["codes"])
                 n = np.zeros(len(words), np.int64) if r["held"] else np.bincount(codes, minlength=len(words))
+                order = np.argsort(words)
+                words, n = words[order], n[order]
                 cut = np.append(np.searchsorted(words, np.arange(1 << bits, dtype=np.uint64) << np.uint64(64 - bits)), len(words))
                 yield _batch(ASK, [(b, r["chunk"], r["held"], [pack_sorted(words[lo:hi]), pack(n[lo:hi])]) for b, (lo, hi) in enumerate(zip(cut[:-1], cut[1:], strict=True)) if hi > lo])
 
@@ -365,7 +376,7 @@ def answer_ngrams(asked: DataFrame, k: int, plan: Plan) -> DataFrame:
             more = [*(pack(few[i, heads]) for i in range(DISCOUNTED)), pack(low[heads])] if r["held"] else [pack_flags(has_few[heads])]
             out.append(("answers", bucket, r["chunk"], [pack(n[code[a:b]]), *more], None, None))
         kept = head[seen]
-        out.append(("ngrams", bucket, None, [pack(np.diff(columns[0][kept], prepend=0)), *(pack(c[kept]) for c in columns[1:]), pack(n[seen]), pack(lower[seen])], None, None))
+        out.append(("ngrams", bucket, None, [pack(np.diff(columns[0][kept], prepend=0)), *(pack(c[kept]) for c in columns[1:]), pack(n[seen])], None, None))
         hot = np.zeros(contexts, bool)
         hot[context[np.concatenate([unpack_flags(p[k + 2]) for p in parts])]] = True
         if hot.any():
@@ -464,7 +475,7 @@ def _hot(table: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 def fit(docs: DataFrame, id_col: str, text_col: str, held_col: str, order: int = 3, chunk_tokens: int = CHUNK_TOKENS, bucket_tokens: int = BUCKET_TOKENS) -> KatzModel:
     """Counts the n-grams of the rows that are not held out, order by order, into stored tables."""
     held = F.coalesce(F.col(held_col), F.lit(False))
-    corpus = materialise(pack_corpus(docs.select(F.col(id_col), F.col(text_col), held.alias(held_col)), id_col, text_col, held_col, chunk_tokens), "katz-chunks")
+    corpus = materialise_bucketed(pack_corpus(docs.select(F.col(id_col), F.col(text_col), held.alias(held_col)), id_col, text_col, held_col, chunk_tokens), "katz-chunks", "chunk")
     tokens = corpus.agg(F.sum("n_tokens")).first()[0] or 0
     share = max(bucket_tokens, tokens // MOST_BUCKETS)
     plan = Plan(max(1, int(tokens // share).bit_length()), share)
@@ -517,7 +528,7 @@ def words_of(model: KatzModel) -> DataFrame:
 
 
 def ngrams_of(model: KatzModel, k: int) -> DataFrame:
-    """context (array of word numbers), word, n, discounted count and the count without the first word, of every n-gram of order k > 1."""
+    """context (array of word numbers), word, n and discounted count of every n-gram of order k > 1."""
     s = model.smoothing
 
     def run(batches):
@@ -529,22 +540,23 @@ def ngrams_of(model: KatzModel, k: int) -> DataFrame:
                     part = [c[lo : lo + (1 << 18)] for c in cols]
                     m = len(part[0])
                     context = pa.ListArray.from_arrays(pa.array(np.arange(m + 1, dtype=np.int32) * (k - 1)), pa.array(np.stack(part[: k - 1], axis=1).ravel()))
-                    yield pa.RecordBatch.from_arrays([context, pa.array(part[k - 1]), pa.array(part[k]), pa.array(s.mass(k, part[k])), pa.array(part[k + 1])], names=["context", "word", "n", "discounted", "n_below"])
+                    yield pa.RecordBatch.from_arrays([context, pa.array(part[k - 1]), pa.array(part[k]), pa.array(s.mass(k, part[k]))], names=["context", "word", "n", "discounted"])
 
-    return model.tables[k].filter("part = 'ngrams'").select("parts").mapInArrow(run, "context array<long>, word long, n long, discounted double, n_below long")
+    return model.tables[k].filter("part = 'ngrams'").select("parts").mapInArrow(run, "context array<long>, word long, n long, discounted double")
 
 
 def contexts_of(model: KatzModel, k: int) -> DataFrame:
     """context, total, room (divisor of its discounted counts) and backoff weight of every context of order k > 1."""
     s = model.smoothing
     few = F.count_if(F.col("n") <= DISCOUNTED) > 0 if (s.factor[k] < 1).any() else F.lit(False)
-    below = F.when(F.col("n_below") <= DISCOUNTED, F.col("n_below") * F.element_at(F.array(*(F.lit(float(x)) for x in s.factor[k - 1])), F.least("n_below", F.lit(DISCOUNTED)).cast("int") + 1)).otherwise(F.col("n_below").cast("double"))
-    per = ngrams_of(model, k).groupBy("context").agg(F.sum("n").alias("total"), few.alias("few"), F.sum("discounted").alias("mass"), F.sum(below).alias("low"))
-    per = per.withColumn("room", F.col("total") + F.when(F.col("few"), 0).otherwise(1))
     if k == 2:
-        per = per.withColumn("room_below", F.lit(s.room))
+        below = words_of(model).select(F.col("number").alias("word"), F.col("discounted").alias("low"))
+        joined = ngrams_of(model, k).join(below, "word").withColumn("room_below", F.lit(s.room))
     else:
-        shorter = contexts_of(model, k - 1).select(F.col("context").alias("short"), F.col("room").alias("room_below"))
-        per = per.withColumn("short", F.slice("context", 2, k - 2)).join(shorter, "short")
+        below = ngrams_of(model, k - 1).select(F.col("context").alias("short"), "word", F.col("discounted").alias("low"))
+        rooms = contexts_of(model, k - 1).select(F.col("context").alias("short"), F.col("room").alias("room_below"))
+        joined = ngrams_of(model, k).withColumn("short", F.slice("context", 2, k - 2)).join(below, ["short", "word"]).join(rooms, "short")
+    per = joined.groupBy("context").agg(F.sum("n").alias("total"), few.alias("few"), F.sum("discounted").alias("mass"), F.sum("low").alias("low"), F.max("room_below").alias("room_below"))
+    per = per.withColumn("room", F.col("total") + F.when(F.col("few"), 0).otherwise(1))
     weight = (1 - F.col("mass") / F.col("room")) / F.greatest(1 - F.col("low") / F.col("room_below"), F.lit(1e-12))
     return per.select("context", "total", "room", weight.alias("weight"))
