@@ -1,16 +1,19 @@
 """Mixing sources to target weights: soft domain membership and nonnegative document rates.
 
-A naive Bayes classifier is learned from the labelled table; it gives every document posteriors of the domains.  Its features are
-small bins of whole-text measures: symbol share, capital share, length, and hits of two lexicons of marked words.  A projected-gradient
-least-squares fit then finds nonnegative rates whose expected domain token totals match the targets.  The projection is lazy: the rates are the projection
-(onto rates of 0 and more) of 1 minus the sum of all gradient steps.  A gradient is the gap of the totals, weighted by a document's posteriors, so
-the state of the fit is one vector over the domains, and each step is one aggregate over the table of distinct posteriors (bounded by the bins).
-
-Everything here is DataFrame and SQL functions.
-
-Defined results: null and empty texts have no tokens, the posteriors of an empty text and a rate like any other; a document with a null id is
-mixed as well; repeated rows each get a row (with the same number of copies); without labelled rows all posteriors are uniform; targets of an
-empty table are met by rates of 1.
+A logistic classifier is learned from a bounded sample of the labelled table; it gives every document posteriors of the domains, rounded to
+1 / GRID.  Its features are the shares of the words of a text in hashed buckets, and four measures of the whole text.  A projected-gradient
+least-squares fit then finds nonnegative rates whose expected domain token totals match the targets.  The squares are of the gaps relative to their
+targets, and a step is scaled by a document's tokens, so documents with equal posteriors keep equal rates: all documents are summed up once, by their
+posteriors, and the steps (``max(0, rate - step)``) run over that table, which has at most (GRID + 1)(GRID + 2) / 2 rows however many
+documents there are.
+
+Everything on documents is DataFrame and SQL functions; the classifier is trained by Spark's own logistic regression.
+
+Defined results: null and empty texts have no tokens, the posteriors of an empty text and a rate like any other; a text of any length is read whole; a
+document with a null id is mixed as well; repeated rows each get a row (with the same number of copies), and a labelled id that repeats is
+trained on once; of labels that tie the first domain that holds counts; with fewer than two kinds of labels all posteriors are uniform; targets of an
+empty table are met by rates of 1; where the targets can't be met, ``fit_gap`` says by how much of the budget the worst is missed; columns of any
+name pass through ``mix``, and where an input has ``mix_rate`` or ``mix_copies`` these keep their names and the new ones get a leading underscore.
 """
 
 from __future__ import annotations
@@ -21,14 +24,15 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_sample, materialise
+from .common import bounded_sample, fresh, materialise
 
 #: Domains of the labelled table, by expression on its columns; the first that holds.
 DOMAINS = (("toxic", "toxic = 1"), ("poor", "quality = 0"), ("clean", "quality = 1"))
 TARGETS = {"clean": 0.88, "poor": 0.04, "toxic": 0.08}
-SAMPLE_BOUND, LEXICON, MAX_STEPS, TOLERANCE = 20_000, 64, 40, 1e-4
+SAMPLE_BOUND, SAMPLE_PARTS, BUCKETS, GRID = 12_000, 16, 2048, 100
+MAX_STEPS, TOLERANCE = 10_000, 1e-6
 _SEPARATORS = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
-BINS = {"symbols": 5, "capitals": 5, "length": 6, "marked": 4, "odd": 4}
+_MEASURES = ("symbols", "capitals", "fresh_words", "length")
 
 
 def words_of(text: Column) -> Column:
@@ -40,136 +44,127 @@ def _tokens(words: Column) -> Column:
     return (F.size(words) - F.when(words[0] == "", 1).otherwise(0) - F.when((F.size(words) > 1) & (F.element_at(words, -1) == ""), 1).otherwise(0)).cast("long")
 
 
-def _share_bin(part: Column, whole: Column) -> Column:
-    share = part / F.greatest(whole, F.lit(1))
-    return sum((F.when(share > cut, 1).otherwise(0) for cut in (0.01, 0.03, 0.08, 0.2)), F.lit(0))
+def _numbers(values: list[float]) -> Column:
+    """An array of constants, as one literal."""
+    return F.split(F.lit(",".join(repr(float(v)) for v in values)), ",").cast("array<double>")
+
+
+def measured(docs: DataFrame, text_col: str, keep: list[str]) -> DataFrame:
+    """The kept columns with tokens, buckets (an array, from 1) and measures of the whole text."""
+    text = F.coalesce(F.col(text_col), F.lit(""))
+    out = docs.select(*keep, words_of(F.col(text_col)).alias("words"), F.greatest(F.length(text), F.lit(1)).alias("n_chars"), F.regexp_count(text, F.lit(r"[#*$%&|<>!]")).alias("marks"), F.regexp_count(text, F.lit("[A-Z]")).alias("upper"))
+    buckets = F.transform("words", lambda w: (F.pmod(F.xxhash64(w), F.lit(BUCKETS)) + 1).cast("int"))
+    share = lambda part: F.sqrt(F.least(F.col(part) / F.col("n_chars"), F.lit(1.0)))
+    return out.select(*keep, _tokens(F.col("words")).alias("tokens"), buckets.alias("buckets"), share("marks").alias("symbols"), share("upper").alias("capitals"), (F.size(F.array_distinct("words")) / F.size("words")).alias("fresh_words"), (F.log1p(F.size("words")) / 10).alias("length"))
 
 
 @dataclass
 class MixingModel:
     domains: list[str]
-    lexicons: dict[str, list[str]]
-    log_prior: list[float] = field(default_factory=list)
-    log_bin: dict[str, list[list[float]]] = field(default_factory=dict)  # by feature, by bin, by domain
-    pull: list[float] = field(default_factory=list)  # the sum of the steps, by domain
+    word_weights: list[list[float]] = field(default_factory=list)  # by domain, by bucket; none: uniform posteriors
+    measure_weights: list[list[float]] = field(default_factory=list)
+    intercepts: list[float] = field(default_factory=list)
+    rates: list[float] = field(default_factory=list)  # by posteriors of the first two domains, (GRID + 1) of the second in a row
     totals: list[float] = field(default_factory=list)
     targets: list[float] = field(default_factory=list)
-    cells: DataFrame | None = None
-
-    def features(self, docs: DataFrame, text_col: str) -> DataFrame:
-        """docs with __tokens and one __bin column for each feature, in one pass over the text."""
-        text = F.coalesce(F.col(text_col), F.lit(""))
-        out = docs.withColumn("__words", words_of(F.col(text_col)))
-        words, n = F.col("__words"), F.length(text)
-        hits = {k: F.size(F.array_intersect(words, F.array(*(F.lit(w) for w in v)))) if v else F.lit(0) for k, v in self.lexicons.items()}
-        length = sum((F.when(F.size(words) > cut, 1).otherwise(0) for cut in (10, 50, 200, 800, 3200)), F.lit(0))
-        columns = {"symbols": _share_bin(F.regexp_count(text, F.lit(r"[#*$%&|<>!]")), n), "capitals": _share_bin(F.regexp_count(text, F.lit("[A-Z]")), n), "length": length}
-        columns |= {k: F.least(h, F.lit(3)) for k, h in hits.items()}
-        return out.select("*", _tokens(words).alias("__tokens"), *(columns[k].cast("int").alias("__bin_" + k) for k in BINS)).drop("__words")
-
-    def cells_of(self, features: DataFrame) -> DataFrame:
-        """A row per combination of bins that occurs (at most their product): tokens and the domains' posteriors."""
-        bins = ["__bin_" + k for k in BINS]
+    gap: float = 0.0
+
+    def posteriors(self, docs: DataFrame, text_col: str, keep: list[str]) -> DataFrame:
+        """The kept columns with tokens and the posteriors p_<domain> in GRID-ths (whole numbers that add up to GRID)."""
+        whole = measured(docs, text_col, keep)
+        others = self.domains[:-1]
+        if not self.word_weights:
+            return whole.select(*keep, "tokens", *(F.lit(GRID // len(self.domains)).alias("p_" + d) for d in others), F.lit(GRID - GRID // len(self.domains) * len(others)).alias("p_" + self.domains[-1]))
+        summed = lambda table: F.aggregate("buckets", F.lit(0.0), lambda acc, b: acc + F.element_at(table, b))
         scores = []
         for d, name in enumerate(self.domains):
-            parts = [f"element_at(array({', '.join(f'{self.log_bin[k][b][d]!r}D' for b in range(n))}), __bin_{k} + 1)" for k, n in BINS.items()]
-            scores.append(F.expr(f"{self.log_prior[d]!r}D + {' + '.join(parts)}").alias("__s_" + name))
-        scored = materialise(features.groupBy(*bins).agg(F.sum("__tokens").alias("tokens")).select("*", *scores), "mix-scores")
+            words = summed(_numbers(self.word_weights[d])) / F.size("buckets")
+            rest = sum((F.col(m) * w for m, w in zip(_MEASURES, self.measure_weights[d], strict=True)), F.lit(self.intercepts[d]))
+            scores.append((words + rest).alias("s_" + name))
+        scored = whole.select(*keep, "tokens", *scores)
         # 1 / sum of exp(other - own): no overflow for the likely ones, 0 for the others
-        p = [F.expr(f"1D / ({' + '.join(f'exp(least(700D, __s_{other} - __s_{own}))' for other in self.domains)})").alias("__p_" + own) for own in self.domains]
-        return materialise(scored.select(*bins, "tokens", *p), "mix-cells")
-
-    def rate(self) -> str:
-        """The fitted rate, over the __p columns, as SQL."""
-        return "greatest(0D, 1D" + "".join(f" - ({x!r}D * __p_{d})" for d, x in zip(self.domains, self.pull, strict=True)) + ")"
+        chance = {own: F.lit(1.0) / sum((F.exp(F.least(F.lit(700.0), F.col("s_" + other) - F.col("s_" + own))) for other in self.domains), F.lit(0.0)) for own in self.domains}
+        out = scored.select(*keep, "tokens", *(F.floor(chance[d] * GRID + 0.5).cast("int").alias("p_" + d) for d in others))
+        # what rounding up takes too much comes off the last of the rounded ones
+        over = F.greatest(sum((F.col("p_" + d) for d in others), F.lit(0)) - GRID, F.lit(0))
+        out = out.withColumn("p_" + others[-1], F.col("p_" + others[-1]) - over)
+        return out.withColumn("p_" + self.domains[-1], F.lit(GRID) - sum((F.col("p_" + d) for d in others), F.lit(0)))
+
+    def rate(self) -> Column:
+        """The fitted rate of a document, by its posteriors."""
+        if not self.rates:
+            return F.lit(1.0)
+        first, second = (F.col("p_" + d) for d in self.domains[:2])
+        return F.element_at(_numbers(self.rates), first * (GRID + 1) + second + 1)
+
+
+def train(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, bound: int) -> MixingModel:
+    """The classifier, from at most ``bound`` labelled ids."""
+    from pyspark.ml.classification import LogisticRegression
+    from pyspark.ml.feature import CountVectorizerModel, Normalizer, VectorAssembler
 
-    def rated(self, features: DataFrame) -> DataFrame:
-        """features with the posteriors and __rate of each row's combination of bins."""
-        table = self.cells.drop("tokens").withColumn("__rate", F.expr(self.rate()))
-        return features.join(F.broadcast(table), ["__bin_" + k for k in BINS])  # at most the product of the bins
-
-
-def _lexicons(labelled: DataFrame, domain: str) -> list[str]:
-    """The words most typical of one domain, by a smoothed log ratio of document frequencies; ties in order of the words."""
-    sizes = labelled.agg(F.count_if(F.col("__domain") == domain), F.count_if(F.col("__domain") != domain)).first()
-    words = labelled.select("__domain", F.explode(F.array_distinct("__words")).alias("word")).filter("word != ''")
-    seen = words.groupBy("word").agg(F.count_if(F.col("__domain") == domain).alias("a"), F.count_if(F.col("__domain") != domain).alias("b"))
-    ratio = F.log((F.col("a") + 0.5) / (sizes[0] + 1)) - F.log((F.col("b") + 0.5) / (sizes[1] + 1))
-    weight = ratio * F.col("a") / (F.col("a") + 5)
-    return sorted(r["word"] for r in seen.filter("a >= 3").select("word", F.round(weight, 6).alias("w")).filter("w > 0.5").orderBy(F.desc("w"), "word").limit(LEXICON).collect())
+    names = [d for d, _ in DOMAINS]
+    domain = F.coalesce(*(F.when(F.expr(rule), F.lit(float(i))) for i, (_, rule) in enumerate(DOMAINS)))
+    known = labels.select(F.col(id_col).alias("id"), domain.alias("y")).filter("y is not null and id is not null").groupBy("id").agg(F.min("y").alias("y"))
+    sample = F.broadcast(bounded_sample(known, "id", bound))  # at most ``bound`` ids
+    mine = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(sample, "id")
+    one = mine.repartition(SAMPLE_PARTS, "id").groupBy("id", "y").agg(F.min("text").alias("text"))  # an id that repeats counts once
+    rows = measured(one, "text", ["y"]).select("y", F.col("buckets").cast("array<string>").alias("names"), *_MEASURES)
+    rows = materialise(rows, "mix-sample")
+    kinds = [r["y"] for r in rows.groupBy("y").count().collect()]  # a row per domain
+    if len(kinds) < 2:
+        return MixingModel(names)
+    terms = CountVectorizerModel.from_vocabulary([str(i + 1) for i in range(BUCKETS)], "names", "terms")
+    shares = Normalizer(p=1.0, inputCol="terms", outputCol="shares")
+    x = VectorAssembler(inputCols=["shares", *_MEASURES], outputCol="x").transform(shares.transform(terms.transform(rows)))
+    # standardised features: weights of rare buckets are held back by the penalty
+    fitted = LogisticRegression(featuresCol="x", labelCol="y", family="multinomial", regParam=0.002, maxIter=20).fit(x.select("x", "y"))
+    weights, bias = np.zeros((len(names), BUCKETS + len(_MEASURES))), np.full(len(names), -50.0)
+    got, cut = fitted.coefficientMatrix.toArray(), fitted.interceptVector.toArray()
+    for k in kinds:  # a domain without labels keeps its low intercept
+        weights[int(k)], bias[int(k)] = got[int(k)], cut[int(k)]
+    return MixingModel(names, weights[:, :BUCKETS].tolist(), weights[:, BUCKETS:].tolist(), bias.tolist())
 
 
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", targets: dict[str, float] | None = None, bound: int = SAMPLE_BOUND) -> tuple[MixingModel, DataFrame]:
-    """The fitted model and the table of features of all documents (id, __tokens, __bin columns)."""
-    targets = targets or TARGETS
-    names = [d for d, _ in DOMAINS]
-    domain = F.coalesce(*(F.when(F.expr(rule), F.lit(d)) for d, rule in DOMAINS))
-    known = labels.select(F.col(id_col), domain.alias("__domain")).filter(F.col("__domain").isNotNull() & F.col(id_col).isNotNull()).groupBy(id_col).agg(F.max("__domain").alias("__domain"))
-    sample = F.broadcast(bounded_sample(known, id_col, bound))  # at most ``bound`` ids
-    labelled = materialise(docs.join(sample, id_col).select("__domain", words_of(F.col(text_col)).alias("__words")), "mix-words")
-    model = MixingModel(names, {"marked": _lexicons(labelled, "toxic"), "odd": _lexicons(labelled, "poor")})
-
-    features = model.features(docs.select(id_col, text_col), text_col).drop(text_col)
-    features = materialise(features, "mix-features")
-    per = features.join(known, id_col).groupBy("__domain", *("__bin_" + k for k in BINS)).count().collect()  # at most the product of the bins
-    prior = np.array([sum(r["count"] for r in per if r["__domain"] == d) for d in names], dtype=float)
-    model.log_prior = np.log((prior + 1) / (prior.sum() + len(names))).tolist()
-    for k, n in BINS.items():
-        seen = np.full((n, len(names)), 0.5)
-        for r in per:
-            seen[r["__bin_" + k], names.index(r["__domain"])] += r["count"]
-        model.log_bin[k] = np.log(seen / seen.sum(axis=0)).tolist()
-
-    model.cells = model.cells_of(features)
-    _fit_rates(model, model.cells, targets)
-    return model, features
-
-
-def _fit_rates(model: MixingModel, cells: DataFrame, targets: dict[str, float]) -> None:
-    """Projected gradient steps until the domain totals meet the targets or no step improves them."""
-    names, p = model.domains, [F.col("__p_" + d) for d in model.domains]
-    pairs = [(i, j) for i in range(len(names)) for j in range(i, len(names))]
-    first = cells.agg(F.sum("tokens").cast("double"), *(F.sum(F.col("tokens") * p[i] * p[j]) for i, j in pairs)).first()
-    budget = first[0] or 0.0
-    share = np.array([targets[d] for d in names])
+    """The fitted model and the table of all documents' ids, tokens and posteriors."""
+    model = train(docs, labels, id_col, text_col, bound)
+    rows = materialise(model.posteriors(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), "text", ["id"]), "mix-posteriors")
+    names = ["p_" + d for d in model.domains]
+    cells = rows.groupBy(*names).agg(F.sum("tokens").alias("tokens")).collect()  # at most (GRID + 1)(GRID + 2) / 2 rows
+    _fit_rates(model, np.array([[r[n] for n in names] for r in cells], float).reshape(-1, len(names)) / GRID, np.array([r["tokens"] for r in cells], float), targets or TARGETS)
+    return model, rows
+
+
+def _fit_rates(model: MixingModel, p: np.ndarray, tokens: np.ndarray, targets: dict[str, float]) -> None:
+    """Projected gradient steps until the domain totals meet the targets, or no step brings them nearer.
+
+    p and tokens: the distinct posteriors and the tokens of all documents that have them.
+    """
+    budget = float(tokens.sum())
+    share = np.array([targets[d] for d in model.domains])
     goal = share / share.sum() * budget
-    model.targets = goal.tolist()
-    gram = np.zeros((len(names), len(names)))
-    for (i, j), v in zip(pairs, first[1:], strict=True):
-        gram[i, j] = gram[j, i] = v or 0.0
-
-    def look() -> tuple[np.ndarray, np.ndarray]:
-        """The domain totals at the present rates, and the Gram matrix of the documents whose rate is above 0."""
-        r = F.expr(model.rate())
-        moving = F.when(r > 0, F.col("tokens")).otherwise(0)
-        row = [x or 0.0 for x in cells.agg(*(F.sum(F.col("tokens") * q * r) for q in p), *(F.sum(moving * p[i] * p[j]) for i, j in pairs)).first()]
-        active = np.zeros_like(gram)
-        for (i, j), v in zip(pairs, row[len(p) :], strict=True):
-            active[i, j] = active[j, i] = v
-        return np.array(row[: len(p)]), active
-
-    model.pull = [0.0] * len(names)
-    now, active = look()
-    model.totals = now.tolist()
-    if not budget:
-        return
-    plain = np.eye(len(names)) / max(np.linalg.eigvalsh(gram)[-1], 1e-12)  # this step always descends
-    for _ in range(MAX_STEPS):
-        gap = now - goal
-        if np.abs(gap).max() <= TOLERANCE * budget:
-            break
-        start = np.array(model.pull)
-        scaled = np.linalg.pinv(active + 1e-9 * np.trace(gram) * np.eye(len(names)))
-        for metric in (scaled, scaled / 4, plain):
-            model.pull = (start + metric @ gap).tolist()
-            new, there = look()
-            if np.linalg.norm(new - goal) < np.linalg.norm(gap) * (1 - 1e-3):
+    rate = np.ones(len(tokens))
+    look = lambda: (rate * tokens) @ p
+    now = look()
+    if budget:
+        pull = 1 / np.maximum(goal, 1e-9 * budget)  # squares of gaps relative to their targets
+        half = np.sqrt(pull)
+        gram = (p * tokens[:, None]).T @ p
+        size = 1 / np.linalg.eigvalsh(half[:, None] * gram * half[None, :])[-1]  # a step of this size always descends
+        for _ in range(MAX_STEPS):
+            if np.abs(now - goal).max() <= TOLERANCE * budget:
+                break
+            before, rate = rate, np.maximum(0.0, rate - size * p @ (pull * (now - goal)))
+            now = look()
+            if np.abs(rate - before).max(initial=0.0) <= 1e-9:
                 break
-        else:
-            model.pull = start.tolist()
-            break
-        now, active = new, there
-    model.totals = now.tolist()
+        model.gap = float(np.abs(now - goal).max() / budget)
+        table = np.ones((GRID + 1) ** 2)
+        at = np.rint(p * GRID).astype(int)
+        table[at[:, 0] * (GRID + 1) + at[:, 1]] = rate
+        model.rates = table.tolist()
+    model.targets, model.totals = goal.tolist(), now.tolist()
 
 
 def copies_of(rate: Column, id_col: Column) -> Column:
@@ -179,15 +174,18 @@ def copies_of(rate: Column, id_col: Column) -> Column:
 
 
 def document_rates(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", targets: dict[str, float] | None = None) -> DataFrame:
-    """id, n_tokens, the domains' posteriors, rate and copies of every document row."""
-    model, features = fit(docs, labels, id_col, text_col, targets)
-    rate = F.col("__rate")
-    return model.rated(features).select(id_col, F.col("__tokens").alias("n_tokens"), *(F.col("__p_" + d).alias("p_" + d) for d in model.domains), rate.alias("rate"), copies_of(rate, F.col(id_col)).alias("copies"))
+    """id, n_tokens, the domains' posteriors, rate, copies and fit_gap (the same in all rows) of every document row."""
+    model, rows = fit(docs, labels, id_col, text_col, targets)
+    rated = rows.withColumn("rate", model.rate())
+    return rated.select(F.col("id").alias(id_col), F.col("tokens").alias("n_tokens"), *((F.col("p_" + d) / GRID).alias("p_" + d) for d in model.domains), "rate", copies_of(F.col("rate"), F.col("id")).alias("copies"), F.lit(model.gap).alias("fit_gap"))
 
 
 def mix(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", targets: dict[str, float] | None = None) -> DataFrame:
-    """The documents with at least one copy, with all their columns, __rate and __copies; rates are made where the text is, without a join."""
+    """The documents with at least one copy, with all their columns, mix_rate and mix_copies; rates are made where the text is, without a join."""
     model, _ = fit(docs, labels, id_col, text_col, targets)
-    rated = model.rated(model.features(docs, text_col))
-    out = rated.withColumn("__copies", copies_of(F.col("__rate"), F.col(id_col))).filter("__copies > 0")
-    return out.select(*docs.columns, F.col("__rate").alias("mix_rate"), F.col("__copies").alias("mix_copies"))
+    rate, copies = fresh(docs.columns, "mix_rate", "mix_copies")
+    whole = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("doc"))  # one column, so no name can clash
+    # the row number only stops the filter from moving below the texts' scores, where it would make them once more for each use
+    rated = model.posteriors(whole, f"doc.`{text_col}`", ["doc"]).select("doc", model.rate().alias("rate"), F.monotonically_increasing_id().alias("row"))
+    out = rated.withColumn("copies", copies_of(F.col("rate"), F.col(f"doc.`{id_col}`"))).filter("copies > 0 and row >= 0")
+    return out.select("doc.*", F.col("rate").alias(rate), F.col("copies").alias(copies))
