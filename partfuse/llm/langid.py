@@ -3,11 +3,16 @@
 Subwords are byte n-grams (2 to 4) of words with their edges.  After training the embedding and the softmax fold into one
 integer table of logits per bucket, so a whole text costs a few gathers a byte, and scores don't depend on how rows are dealt.
 
-Defined results: null texts and texts without a letter get ``und`` and score 0; without any labelled row every text does.
+Defined results: null texts and texts without a letter get ``und`` and score 0; without any labelled row every text does; a text of any length is read
+whole, in training and after; of languages that tie the first in order of their names counts; repeated rows each get a row, and an id that repeats is
+trained on once, with its least language and text; an empty table gives an empty result; null ids are identified but not trained on; ``keep_identified``
+passes all columns on whatever their names, and ``identify`` has its own columns after the kept ones.
 """
 
 from __future__ import annotations
 
+import zlib
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -18,7 +23,7 @@ from .textkernel import LOWER, SPACE, Block, blocks
 
 BITS, DIM, SCALE = 14, 16, 4096
 ORDERS = (2, 3, 4)
-SAMPLE_BOUND, MAX_TRAIN_CHARS = 3000, 20_000
+SAMPLE_BOUND = 3000
 UNKNOWN = "und"
 
 _PLAIN = np.where(SPACE, 32, LOWER).astype(np.uint32)
@@ -94,6 +99,7 @@ class LanguageModel:
 
 
 def _features(texts: list[str]) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Buckets of each text and their shares; at most 1 << BITS of them however long the text is."""
     out = []
     for b in blocks(pa.array(texts, pa.large_string())):
         grams = subwords(b)
@@ -104,24 +110,27 @@ def _features(texts: list[str]) -> list[tuple[np.ndarray, np.ndarray]]:
     return out
 
 
-def train(texts: list[str], langs: list[str], seed: int = 7, epochs: int = 4, rate: float = 1.0) -> LanguageModel:
-    """SGD over whole texts and short cuts of them; a tenth of the texts calibrates temperature and rejection."""
+def _cut(text: str, key: str) -> str:
+    """A piece of 20 to 160 characters at a place that the key decides; short texts as they are."""
+    if len(text) <= 40:
+        return text
+    rng = np.random.default_rng(zlib.crc32(key.encode()))
+    n = int(rng.integers(20, 160))
+    at = int(rng.integers(0, max(1, len(text) - n)))
+    return text[at : at + n]
+
+
+Features = list[tuple[np.ndarray, np.ndarray]]
+
+
+def train(whole: Features, pieces: Features, langs: list[str], seed: int = 7, epochs: int = 4, rate: float = 1.0) -> LanguageModel:
+    """SGD over whole texts and short pieces of them; a tenth of the texts calibrates temperature and rejection."""
     languages = sorted(set(langs))
     if not languages:
         return LanguageModel([], np.zeros((0, 1 << BITS), np.int64), 1.0, 1.0)
     rng = np.random.default_rng(seed)
-    held = np.arange(len(texts)) % 10 == 9 if len(texts) >= 50 else np.zeros(len(texts), bool)
-    extra_t, extra_l = [], []
-    for t, lang in zip(texts, langs, strict=True):
-        if len(t) > 40:
-            n = int(rng.integers(20, 160))
-            s = int(rng.integers(0, max(1, len(t) - n)))
-            extra_t.append(t[s : s + n])
-            extra_l.append(lang)
-        else:
-            extra_t.append(t)
-            extra_l.append(lang)
-    x, y = _features([*texts, *extra_t]), np.array([languages.index(v) for v in [*langs, *extra_l]])
+    held = np.arange(len(langs)) % 10 == 9 if len(langs) >= 50 else np.zeros(len(langs), bool)
+    x, y = [*whole, *pieces], np.array([languages.index(v) for v in [*langs, *langs]])
     held = np.concatenate([held, held])
     emb = (rng.standard_normal((1 << BITS, DIM)) * 0.1).astype(np.float32)
     out = np.zeros((DIM, len(languages)), np.float32)
@@ -159,11 +168,23 @@ def train(texts: list[str], langs: list[str], seed: int = 7, epochs: int = 4, ra
 
 
 def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", bound: int = SAMPLE_BOUND) -> LanguageModel:
-    """Trains on a bounded sample of rows with text and language (texts of at most MAX_TRAIN_CHARS characters)."""
-    usable = docs.filter(F.col(text_col).isNotNull() & F.col(lang_col).isNotNull() & (F.length(text_col) <= MAX_TRAIN_CHARS))
-    rows = bounded_sample(usable.select(F.col(id_col), F.col(text_col).alias("t"), F.col(lang_col).cast("string").alias("l")), id_col, bound).collect()
-    rows.sort(key=lambda r: (str(r[0]), r[1], r[2]))
-    return train([r[1] for r in rows], [r[2] for r in rows])
+    """Trains on a bounded sample of ids with text and language.  Whole texts become features where they are read, so only those travel."""
+    usable = docs.select(F.col(id_col).cast("string").alias("id"), F.col(text_col).alias("t"), F.col(lang_col).cast("string").alias("l")).filter("id is not null and t is not null and l is not null")
+    ids = bounded_sample(usable.select("id").distinct(), "id", bound)
+    rows = usable.join(F.broadcast(ids), "id").groupBy("id").agg(F.min(F.struct("l", "t")).alias("r")).select("id", "r.l", "r.t")
+
+    def run(batches):
+        for t in batches:
+            for i in range(0, t.num_rows, 64):
+                ids, langs, texts = (c.to_pylist() for c in t.slice(i, 64).columns)
+                parts = [[v for x in _features(own) for v in x] for own in (texts, [_cut(x, k) for x, k in zip(texts, ids, strict=True)])]
+                columns = [*(pa.array(p[j::2], kind) for p in parts for j, kind in ((0, pa.list_(pa.int64())), (1, pa.list_(pa.float32()))))]
+                yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(langs), *columns], names=["id", "l", "a", "x", "b", "y"])
+
+    got = rows.mapInArrow(run, "id string, l string, a array<long>, x array<float>, b array<long>, y array<float>").collect()  # at most ``bound`` rows
+    got.sort(key=lambda r: (zlib.crc32(r[0].encode()), r[0]))
+    features = lambda i: [(np.array(r[i], np.int64), np.array(r[i + 1], np.float32)) for r in got]
+    return train(features(2), features(4), [r[1] for r in got])
 
 
 def identify(docs: DataFrame, model: LanguageModel, keep: list[str], text_col: str = "text") -> DataFrame:
