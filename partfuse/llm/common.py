@@ -75,6 +75,13 @@ def delete_folder(spark: SparkSession, path: str) -> None:
     hadoop.getFileSystem(spark._jsc.hadoopConfiguration()).delete(hadoop, True)
 
 
+def drop_table(df: DataFrame) -> None:
+    """Removes the folder of a materialised table that nothing reads any more."""
+    files = df.inputFiles()
+    if files:
+        delete_folder(df.sparkSession, files[0].rsplit("/", 1)[0])
+
+
 def fold(column: Column, n: int) -> Column:
     """crc32 of an id as text, modulo n (null ids fall in fold 0)."""
     return F.coalesce(F.crc32(column.cast("string")) % n, F.lit(0))

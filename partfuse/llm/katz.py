@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, StructType
 
-from .common import materialise, materialise_bucketed
+from .common import drop_table, materialise, materialise_bucketed
 from .packing import pack, pack_flags, pack_sorted, unpack, unpack_flags, unpack_sorted
 from .textkernel import blocks, mix
 
@@ -63,15 +63,11 @@ def distinct(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.n
 
 
 def pack_corpus(docs: DataFrame, id_col: str, text_col: str, held_col: str, chunk_tokens: int = CHUNK_TOKENS) -> DataFrame:
-    """One row per chunk: its documents' ids, token counts, local vocabulary (word hashes, frequent ones first) and codes."""
+    """One row per chunk: its documents' ids, token counts, local vocabulary (sorted word hashes) and codes."""
     schema = StructType.fromDDL("chunk long, held boolean, n_tokens long, lengths binary, vocabulary binary, codes binary").add("ids", ArrayType(docs.schema[id_col].dataType))
 
     def flush(chunk: int, held: bool, ids, lengths, words) -> pa.RecordBatch:
         vocabulary, codes, _, _ = distinct(np.concatenate(words))
-        order = np.lexsort((vocabulary, -np.bincount(codes)))  # small codes for frequent words pack better
-        rank = np.empty(len(order), np.int64)
-        rank[order] = np.arange(len(order))
-        vocabulary, codes = vocabulary[order], rank[codes]
         own = pa.concat_arrays(ids)
         lists = pa.ListArray.from_arrays(pa.array([0, len(own)], pa.int32()), own)
         binary = [pa.array([x], pa.binary()) for x in (pack(np.concatenate(lengths)), pack_sorted(vocabulary), pack(codes))]
@@ -121,8 +117,6 @@ class Chunk:
 
     def __init__(self, row: dict, ids: np.ndarray, counts: np.ndarray):
         self.held, self.lengths = row["held"], unpack(row["lengths"])
-        back = np.argsort(np.argsort(unpack_sorted(row["vocabulary"])))
-        ids, counts = ids[back], counts[back]
         order = np.argsort(ids)
         rank = np.empty(len(ids), np.int64)
         rank[order] = np.arange(len(ids))
@@ -216,7 +210,7 @@ class Chunk:
 
 ASK = "bucket int, chunk long, held boolean, parts array<binary>"
 ANSWER = "part string, bucket int, chunk long, parts array<binary>, stats array<long>, low double"
-_STATE = ["chunk", "held", "n_tokens", "lengths", "vocabulary", "codes"]
+_STATE = ["chunk", "held", "n_tokens", "lengths", "codes"]
 
 
 def _batch(schema: str, rows: list[tuple]) -> pa.RecordBatch:
@@ -233,8 +227,6 @@ def ask_words(corpus: DataFrame, bits: int) -> DataFrame:
             for r in t.to_pylist():
                 words, codes = unpack_sorted(r["vocabulary"]), unpack(r["codes"])
                 n = np.zeros(len(words), np.int64) if r["held"] else np.bincount(codes, minlength=len(words))
-                order = np.argsort(words)
-                words, n = words[order], n[order]
                 cut = np.append(np.searchsorted(words, np.arange(1 << bits, dtype=np.uint64) << np.uint64(64 - bits)), len(words))
                 yield _batch(ASK, [(b, r["chunk"], r["held"], [pack_sorted(words[lo:hi]), pack(n[lo:hi])]) for b, (lo, hi) in enumerate(zip(cut[:-1], cut[1:], strict=True)) if hi > lo])
 
@@ -475,11 +467,13 @@ def _hot(table: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 def fit(docs: DataFrame, id_col: str, text_col: str, held_col: str, order: int = 3, chunk_tokens: int = CHUNK_TOKENS, bucket_tokens: int = BUCKET_TOKENS) -> KatzModel:
     """Counts the n-grams of the rows that are not held out, order by order, into stored tables."""
     held = F.coalesce(F.col(held_col), F.lit(False))
-    corpus = materialise_bucketed(pack_corpus(docs.select(F.col(id_col), F.col(text_col), held.alias(held_col)), id_col, text_col, held_col, chunk_tokens), "katz-chunks", "chunk")
-    tokens = corpus.agg(F.sum("n_tokens")).first()[0] or 0
+    packed = materialise(pack_corpus(docs.select(F.col(id_col), F.col(text_col), held.alias(held_col)), id_col, text_col, held_col, chunk_tokens), "katz-packed")
+    tokens = packed.agg(F.sum("n_tokens")).first()[0] or 0
     share = max(bucket_tokens, tokens // MOST_BUCKETS)
     plan = Plan(max(1, int(tokens // share).bit_length()), share)
-    tables = {1: materialise(answer_words(ask_words(corpus, plan.bits), plan.bits), "katz-order-1", partition_by="part")}
+    tables = {1: materialise(answer_words(ask_words(packed, plan.bits), plan.bits), "katz-order-1", partition_by="part")}
+    corpus = materialise_bucketed(packed.drop("vocabulary"), "katz-chunks", "chunk")  # the words have their numbers now
+    drop_table(packed)
     plan.smoothing[1] = _counts(tables[1])
     model = KatzModel(order, tables, corpus, plan)
     for k in range(2, order + 1):
