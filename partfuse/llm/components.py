@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import delete_folder, shared_folder
+from .common import drop_table, materialise
 
 SALTS = 128
 
@@ -19,12 +19,16 @@ def _with_least(edges: DataFrame) -> DataFrame:
     return salted.join(known, ["u", "salt"]).select("u", "v", "m")
 
 
-def _stars(edges: DataFrame) -> DataFrame:
-    """One large-star and one small-star step on edges (u, v) with u > v."""
+def _large_star(edges: DataFrame) -> DataFrame:
+    """Larger neighbours of every node go to its least one.  Edges are (u, v) with u > v."""
     both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    large = _with_least(both).filter("v > u").select(F.col("v").alias("u"), F.least("m", "u").alias("v")).distinct()
-    small = _with_least(large)
-    small = small.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(small.select("u", F.col("m").alias("v")))
+    return _with_least(both).filter("v > u").select(F.col("v").alias("u"), F.least("m", "u").alias("v")).distinct()
+
+
+def _small_star(edges: DataFrame) -> DataFrame:
+    """A node and its smaller neighbours go to the least of these."""
+    small = _with_least(edges)
+    small = small.select(F.inline(F.array(F.struct(F.col("v").alias("u"), F.col("m").alias("v")), F.struct("u", F.col("m").alias("v")))))
     return small.filter("u > v").distinct()
 
 
@@ -33,18 +37,14 @@ def connected_components(edges: DataFrame) -> DataFrame:
 
     edges has two columns of one orderable type; loops and repeats are allowed.  Rounds end when a step leaves the table as it is.
     """
-    spark = edges.sparkSession
     a, b = edges.columns[:2]
     state = edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).filter("u > v").distinct()
-    before, path = None, None
+    table, before = materialise(state, "components"), None
     while True:
-        new = shared_folder(spark, "components")
-        state.write.parquet(new)
-        if path:
-            delete_folder(spark, path)
-        path = new
-        table = spark.read.schema(state.schema).parquet(path)
         seen = tuple(table.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first())
         if seen == before or not seen[0]:
             return table.select(F.col("u").alias("node"), F.col("v").alias("component"))
-        before, state = seen, _stars(table)
+        before = seen
+        for step in (_large_star, _small_star):
+            table, old = materialise(step(table), "components"), table
+            drop_table(old)

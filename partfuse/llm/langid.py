@@ -181,10 +181,25 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_co
                 columns = [*(pa.array(p[j::2], kind) for p in parts for j, kind in ((0, pa.list_(pa.int64())), (1, pa.list_(pa.float32()))))]
                 yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(langs), *columns], names=["id", "l", "a", "x", "b", "y"])
 
-    got = rows.mapInArrow(run, "id string, l string, a array<long>, x array<float>, b array<long>, y array<float>").collect()  # at most ``bound`` rows
-    got.sort(key=lambda r: (zlib.crc32(r[0].encode()), r[0]))
-    features = lambda i: [(np.array(r[i], np.int64), np.array(r[i + 1], np.float32)) for r in got]
-    return train(features(2), features(4), [r[1] for r in got])
+    got = rows.mapInArrow(run, "id string, l string, a array<long>, x array<float>, b array<long>, y array<float>").toArrow().combine_chunks()  # at most ``bound`` rows
+    names = got.column(0).to_pylist()
+    order = sorted(range(len(names)), key=lambda i: (zlib.crc32(names[i].encode()), names[i]))
+
+    def features(a: int) -> Features:
+        """Views of the columns' buffers, text by text."""
+        (ids, cut), (shares, _) = (_flat(got.column(i)) for i in (a, a + 1))
+        return [(ids[cut[i] : cut[i + 1]], shares[cut[i] : cut[i + 1]]) for i in order]
+
+    langs = got.column(1).to_pylist()
+    return train(features(2), features(4), [langs[i] for i in order])
+
+
+def _flat(column: pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
+    """Values and offsets of a list column."""
+    lists = column.combine_chunks() if column.num_chunks != 1 else column.chunk(0)
+    if not len(lists):
+        return np.zeros(0), np.zeros(1, np.int64)
+    return lists.values.to_numpy(zero_copy_only=False), lists.offsets.to_numpy()
 
 
 def identify(docs: DataFrame, model: LanguageModel, keep: list[str], text_col: str = "text") -> DataFrame:
