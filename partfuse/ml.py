@@ -54,6 +54,7 @@ class PartitionFusionModel(Model, _Shared):
 
     def _transform(self, dataset: DataFrame) -> DataFrame:
         labels = self.result.labels
-        model = self.result.atoms.select(*labels.sources, "cnt", F.col("cluster").cast("long").alias("cluster"))
+        own = F.xxhash64(F.lit("alone"), "atom_id")  # copies of a split tuple are no cluster
+        model = self.result.atoms.select(*labels.sources, "cnt", F.when(F.col("split"), own).otherwise(F.col("cluster")).alias("cluster"))
         out = P.frozen_assignment(dataset, labels, model)
         return out.withColumnRenamed("cluster", self.getOrDefault("predictionCol"))

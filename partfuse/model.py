@@ -112,15 +112,22 @@ def cluster_groups(df: DataFrame, id_col: str, groups: dict[str, list[str]], k:
 
 
 def federate(sites: dict[str, LabelTable], salt: str) -> LabelTable:
-    """Label columns held by several sites (B9): a site shows only salted codes; an object that a site lacks has missing labels."""
+    """Label columns held by several sites (B9): a site shows only salted codes; an object that a site lacks has missing labels.
+
+    Weights keep their proportions over all sites; the sites must agree on the policy for missing labels.
+    """
+    policies = {t.missing for t in sites.values()}
+    if len(policies) > 1:
+        raise ValueError(f"sites differ in their policy for missing labels: {sorted(policies)}")
+    scale = lcm(*(t.scale for t in sites.values()))
     out, names, weights = None, [], []
     for site, t in sites.items():
         cols = {s: f"{site}__{s}" for s in t.sources}
         codes = t.df.select(F.col(t.id_col).alias("id"), *(F.when(F.col(s).isNotNull(), F.sha2(F.concat_ws("|", F.lit(salt), F.lit(c), F.col(s).cast("string")), 256)).alias(c) for s, c in cols.items()))
         out = codes if out is None else out.join(codes, "id", "full")
         names += cols.values()
-        weights += t.weights
-    return LabelTable(out, "id", tuple(names), tuple(weights))
+        weights += [w * (scale // t.scale) for w in t.weights]
+    return LabelTable(out, "id", tuple(names), tuple(weights), scale, policies.pop())
 
 
 def encode(labels: LabelTable) -> tuple[LabelTable, DataFrame]:
@@ -151,7 +158,7 @@ def describe_inputs(labels: LabelTable) -> DataFrame:
 
 @dataclass
 class FusionResult:
-    """assignment: (atom_id, labels, cnt, cluster, split); log: rounds of the method; labels: what was fused."""
+    """assignment: (atom_id, labels, cnt, cluster, split), cluster a BIGINT; log: rounds of the method; labels: what was fused."""
 
     method: str
     labels: LabelTable
