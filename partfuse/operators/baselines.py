@@ -2,15 +2,20 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+from fractions import Fraction
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import BooleanType, LongType, StructField, StructType
 
 from ..model import LabelTable, labels_from_columns
 from ..plans import DENSE_CAP
 from . import kernels
-from .atoms import numbered
+from .atoms import collapse, numbered
+from .measures import near_pairs
 from .methods import codes_of
 
 LINKAGES = ("single", "complete", "average", "ward")
@@ -62,10 +67,14 @@ def jaccard_neighbours(labels: LabelTable, theta: float) -> DataFrame:
     Tuples of m items that agree on s have similarity s / (2m - s), so the test is on s alone.
     """
     atoms = numbered(labels).withColumnRenamed("atom_id", "u")
-    items = atoms.select("u", F.inline(F.array(*(F.struct(F.lit(s).alias("src"), F.coalesce(F.col(s).cast("string"), F.lit("\x00missing")).alias("label")) for s in labels.sources))))
     m = len(labels.sources)
-    agree = items.alias("a").join(items.alias("b"), (F.col("a.src") == F.col("b.src")) & (F.col("a.label") == F.col("b.label")) & (F.col("a.u") < F.col("b.u"))).groupBy(F.col("a.u").alias("u"), F.col("b.u").alias("v")).agg(F.count("*").alias("agree"))
-    return agree.filter(F.col("agree") >= F.lit(theta) * (2 * m - F.col("agree")))
+    least = min(s for s in range(m + 1) if s >= theta * (2 * m - s))
+    if not least:
+        raise ValueError("theta must be above 0: else all pairs are neighbours")
+    # agreement in s of m sources is a distance of 1 - s / m
+    plain = replace(labels, weights=(1,) * m, missing="as_value")
+    near = near_pairs(atoms, plain, 1 - Fraction(least, m), strict=False)
+    return near.select("u", "v", (m - F.col("num") / 2).cast("long").alias("agree"))
 
 
 def common_neighbour_links(neighbours: DataFrame) -> DataFrame:
@@ -118,9 +127,22 @@ def link_count_kernel(codes: np.ndarray, cnt: np.ndarray, k: int, theta: float)
     return owner
 
 
-def link_count_clusters(labels: LabelTable, k: int, theta: float) -> DataFrame:
-    """Link-based rival (C6): (labels, cnt, atom_id, cluster, split); it keeps more than k clusters where no links are left."""
-    return _codes_kernel(labels, lambda codes, cnt: link_count_kernel(codes, cnt, k, theta))
+def link_count_clusters(labels: LabelTable, k: int, theta: float, sample: int | None = None, seed: int = 1, cap: int = DENSE_CAP) -> DataFrame:
+    """Link-based rival (C6): (labels, cnt, cluster, split); it keeps more than k clusters where no links are left.
+
+    sample: cluster so many rows only; every other tuple goes to the cluster that holds the most neighbours of it for its size, or, without any, stays alone.
+    """
+    solve = lambda t: _codes_kernel(t, lambda codes, cnt: link_count_kernel(codes, cnt, k, theta), cap)
+    if sample is None:
+        return solve(labels).drop("atom_id")
+    power = (1 - theta) / (1 + theta)
+    m = len(labels.sources)
+
+    def score(codes: list[np.ndarray], sizes: np.ndarray, agree_of) -> np.ndarray:
+        near = agree_of >= theta * (2 * m - agree_of)
+        return near.astype(np.float64)
+
+    return _place_others(labels, solve, sample, seed, score, lambda sums, sizes: -sums / (sizes + 1.0)[None, :] ** power, alone_at=0.0)
 
 
 def info_loss_kernel(codes: np.ndarray, cnt: np.ndarray, k: int, phi: float) -> np.ndarray:
@@ -192,9 +214,61 @@ def info_loss_kernel(codes: np.ndarray, cnt: np.ndarray, k: int, phi: float) ->
     return reps[cost.argmin(axis=1)]
 
 
-def info_loss_clusters(labels: LabelTable, k: int, phi: float) -> DataFrame:
-    """Information-theoretic rival (C7); missing labels are values."""
-    return _codes_kernel(labels, lambda codes, cnt: info_loss_kernel(codes, cnt, k, phi))
+def info_loss_clusters(labels: LabelTable, k: int, phi: float, sample: int | None = None, seed: int = 1, cap: int = DENSE_CAP) -> DataFrame:
+    """Information-theoretic rival (C7): (labels, cnt, cluster, split); missing labels are values.
+
+    sample: merge so many rows only; every other tuple goes to the cluster that agrees with it most on average, which is the nearest representative
+    for tuples of one object beside large clusters.
+    """
+    solve = lambda t: _codes_kernel(t, lambda codes, cnt: info_loss_kernel(codes, cnt, k, phi), cap)
+    if sample is None:
+        return solve(labels).drop("atom_id")
+    return _place_others(labels, solve, sample, seed, lambda codes, sizes, agree_of: agree_of.astype(np.float64), lambda sums, sizes: -sums / np.maximum(sizes, 1.0)[None, :], alone_at=None)
+
+
+def _place_others(labels: LabelTable, solve, sample: int, seed: int, score, cost, alone_at: float | None) -> DataFrame:
+    """Clusters a uniform sample of rows and places every tuple by the tuples of the sample; a cost of alone_at or more leaves it alone."""
+    sources = list(labels.sources)
+    part = labels.df.select(*sources).sample(min(1.0, 1.2 * sample / max(1, labels.df.count())), seed).limit(sample)
+    solved = solve(LabelTable(part, None, labels.sources, labels.weights, labels.scale, "as_value"))
+    got = solved.select(*(F.coalesce(F.col(s).cast("string"), F.lit("\x00missing")).alias(s) for s in sources), "cnt", "cluster").toPandas()  # at most the sample's rows
+    names, at = np.unique(got["cluster"].to_numpy(), return_inverse=True)
+    cnt = got["cnt"].to_numpy().astype(np.float64)
+    sizes = np.bincount(at, weights=cnt, minlength=len(names))
+    member = np.zeros((len(got), len(names)))
+    member[np.arange(len(got)), at] = cnt
+    known = [got[s].to_numpy() for s in sources]
+    atoms = collapse(labels)
+    texts = atoms.select(*sources, "cnt", *(F.coalesce(F.col(s).cast("string"), F.lit("\x00missing")).alias("__" + s) for s in sources), F.xxhash64(F.lit("alone"), *sources).alias("__own"))
+
+    def run(batches):
+        for b in batches:
+            t = pa.Table.from_batches([b])
+            out = []
+            for lo in range(0, b.num_rows, 256):
+                columns = [np.array(t.column("__" + s).slice(lo, 256).to_pylist(), dtype=object) for s in sources]
+                agree = sum((c[:, None] == k[None, :]).astype(np.int64) for c, k in zip(columns, known, strict=True))
+                price = cost(score(columns, sizes, agree) @ member, sizes)
+                best = price.argmin(axis=1)
+                own = np.array(t.column("__own").slice(lo, 256).to_pylist(), np.int64)
+                out.append(names[best] if alone_at is None else np.where(price.min(axis=1) < alone_at, names[best], own))
+            whole = t.select([*sources, "cnt"]).append_column("cluster", pa.array(np.concatenate(out).astype(np.int64)))
+            yield whole.append_column("split", pa.array(np.zeros(b.num_rows, bool))).combine_chunks().to_batches()[0]
+
+    fields = [*(f for f in atoms.schema.fields), StructField("cluster", LongType()), StructField("split", BooleanType())]
+    return texts.mapInArrow(run, StructType(fields))
+
+
+def kmeans_select_k(points: DataFrame, ks: list[int], features: list[str], seed: int = 1) -> DataFrame:
+    """k and silhouette of k-means for each k, the best first (C13): the other way to choose the number of clusters."""
+    from pyspark.ml.clustering import KMeans
+    from pyspark.ml.evaluation import ClusteringEvaluator
+    from pyspark.ml.feature import VectorAssembler
+
+    v = VectorAssembler(inputCols=features, outputCol="features").transform(points).cache()
+    rows = [(k, float(ClusteringEvaluator().evaluate(KMeans(k=k, seed=seed).fit(v).transform(v)))) for k in ks]
+    v.unpersist()
+    return points.sparkSession.createDataFrame(sorted(rows, key=lambda r: -r[1]), "k int, silhouette double")
 
 
 def _codes_kernel(labels: LabelTable, kernel, cap: int = DENSE_CAP) -> DataFrame:

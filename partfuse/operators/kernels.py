@@ -40,11 +40,14 @@ def cost(num: np.ndarray, own: np.ndarray, cnt: np.ndarray, den: int, cluster: n
     return int(cross) + sum(inside)
 
 
-def ball_carving(num: np.ndarray, cnt: np.ndarray, den: int, alpha: float, order: str = "incident", keep_atoms: bool = False, seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
+def ball_carving(num: np.ndarray, cnt: np.ndarray, den: int, alpha: float, order: str = "incident", keep_atoms: bool = False, seed: int = 0, own: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """own: distance numerators of two copies of an atom (0 where its labels are all known)."""
+    own = np.zeros(len(cnt), np.int64) if own is None else own
     share = Fraction(str(alpha)).limit_denominator(10**6)
     a = len(cnt)
     if order == "incident":
-        visit = np.lexsort((np.arange(a), num @ cnt))
+        apart = num - np.diag(np.diag(num))
+        visit = np.lexsort((np.arange(a), apart @ cnt + own * (cnt - 1)))
     elif order == "id":
         visit = np.arange(a)
     else:
@@ -58,7 +61,7 @@ def ball_carving(num: np.ndarray, cnt: np.ndarray, den: int, alpha: float, order
         others = ball.copy()
         others[u] = False
         weight = int(cnt[ball].sum()) - 1
-        if int((num[u][others] * cnt[others]).sum()) * share.denominator <= share.numerator * den * weight or not weight:
+        if (int((num[u][others] * cnt[others]).sum()) + int(own[u]) * (int(cnt[u]) - 1)) * share.denominator <= share.numerator * den * weight or not weight:
             cluster[ball] = u
             free[ball] = False
         else:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from fractions import Fraction
 from math import ceil, log
 
 from pyspark.sql import DataFrame
@@ -88,41 +89,73 @@ def disagreement_matrix(labels: LabelTable) -> DataFrame:
     return both.join(one("x"), keys).join(one("y"), keys).select(*keys, ((F.col("xx") + F.col("yy") - 2 * F.col("xy")) / 2).cast("decimal(38,0)").alias("disagreements"))
 
 
-def pair_distances(labels: LabelTable, level: str = "atom", below: float | None = None, max_atoms: int = 20_000) -> DataFrame:
-    """u, v, num, den, wu, wv of the pairs u < v (M4): all of a checked number of atoms, or by blocking only those nearer than ``below``.
+def winning_coalitions(weights: tuple[int, ...], need: Fraction, strict: bool, most: int = 64) -> list[tuple[int, ...]]:
+    """Sets of sources of which every pair of objects that agrees in a weight of ``need`` (above it, if strict) agrees in one entirely.
 
-    Blocking (R5): a pair with X < 1/2 agrees in more than half of the weight, so among the sources left after taking away
-    the lightest that hold half, one agrees; candidates meet on (source, label) and are decided exactly.
+    All least sets of that weight, if there are at most ``most``; else the lightest sources are left out, and the rest must make up for them.
+    """
+    order = sorted(range(len(weights)), key=lambda i: (-weights[i], i))
+    while True:
+        left = need - sum(w for i, w in enumerate(weights) if i not in order)
+        enough = (lambda x: x > left) if strict else (lambda x: x >= left)  # noqa: B023
+        out: list[tuple[int, ...]] = []
+
+        def grow(chosen: tuple[int, ...], weight: int, at: int) -> None:
+            if len(out) > most:
+                return
+            if enough(weight):  # noqa: B023  sources come by falling weight, so the last one is needed
+                out.append(chosen)
+            elif at < len(order):
+                for j in range(at, len(order)):
+                    grow((*chosen, order[j]), weight + weights[order[j]], j + 1)
+
+        grow((), 0, 0)
+        if len(out) <= most or len(order) == 1:
+            return out
+        order.pop()
+
+
+def near_pairs(base: DataFrame, labels: LabelTable, limit: Fraction, strict: bool = True) -> DataFrame:
+    """u, v, num, den, wu, wv of the pairs u < v of base (u, labels, cnt) with X below the limit, or at most that if not strict.
+
+    Blocking (R5): of a pair with X < limit the agreeing sources weigh more than 1 - limit of the whole, so it agrees in all sources
+    of one winning coalition; candidates meet on those labels together, and are decided exactly.  Where labels are missing, a pair agrees in some source.
+    Of such pairs, one that agrees in none is not looked for.
     """
+    if labels.missing == "coin":
+        raise ValueError("blocking needs the expected or as_value policy")
+    den, m = labels.den, len(labels.sources)
+    gap = F.lit(False)
+    for s in labels.sources:
+        gap = gap | F.col(s).isNull()
+    has_gap = labels.missing != "as_value" and bool(base.filter(gap).limit(1).count())
+    sets = [(i,) for i in range(m)] if has_gap else winning_coalitions(labels.weights, (1 - limit) * labels.total_weight, strict)
+    if not sets or not sets[0]:
+        raise ValueError("the limit lets every pair in: give a smaller one")
+    text = lambda s: F.coalesce(F.col(s).cast("string"), F.lit("\x00missing")) if labels.missing == "as_value" else F.col(s).cast("string")
+    key = lambda n, own: F.when(sum((text(labels.sources[i]).isNull().cast("int") for i in own), F.lit(0)) == 0, F.xxhash64(F.lit(n), *(text(labels.sources[i]) for i in own)))
+    keyed = base.select("u", F.explode(F.array(*(key(n, own) for n, own in enumerate(sets)))).alias("key")).filter("key is not null")
+    met = keyed.alias("a").join(keyed.alias("b"), (F.col("a.key") == F.col("b.key")) & (F.col("a.u") < F.col("b.u"))).select(F.col("a.u").alias("lu"), F.col("b.u").alias("rv")).distinct()
+    full = met.join(base.alias("l"), F.col("lu") == F.col("l.u")).join(base.alias("r"), F.col("rv") == F.col("r.u"))
+    num = pair_numerator("l", "r", labels.sources, labels.weights, labels.missing)
+    out = full.select(F.col("l.u").alias("u"), F.col("r.u").alias("v"), num.alias("num"), F.lit(den).cast("long").alias("den"), F.col("l.cnt").alias("wu"), F.col("r.cnt").alias("wv"))
+    near = F.col("num") * limit.denominator, F.lit(limit.numerator * den)
+    return out.filter(near[0] < near[1] if strict else near[0] <= near[1])
+
+
+def pair_distances(labels: LabelTable, level: str = "atom", below: float | None = None, max_atoms: int = 20_000) -> DataFrame:
+    """u, v, num, den, wu, wv of the pairs u < v (M4): all of a checked number of atoms, or by blocking only those nearer than ``below``."""
     if level == "atom":
         base = numbered(labels).withColumnRenamed("atom_id", "u")
     else:
         base = labels.df.select(F.col(labels.id_col).alias("u"), *labels.sources, F.lit(1).cast("long").alias("cnt"))
-    den = labels.den
+    if below is not None:
+        return near_pairs(base, labels, Fraction(str(below)))
+    if (n := base.count()) > max_atoms:
+        raise ValueError(f"{n} objects are too many for all pairs; give below= for blocking, or use the label methods")
     num = pair_numerator("l", "r", labels.sources, labels.weights, labels.missing, ids=(F.col("l.u"), F.col("r.u")))
-    out = (F.col("l.u").alias("u"), F.col("r.u").alias("v"), num.alias("num"), F.lit(den).cast("long").alias("den"), F.col("l.cnt").alias("wu"), F.col("r.cnt").alias("wv"))
-    if below is None:
-        if (n := base.count()) > max_atoms:
-            raise ValueError(f"{n} objects are too many for all pairs; give below= for blocking, or use the label methods")
-        return base.alias("l").join(base.alias("r"), F.col("l.u") < F.col("r.u")).select(*out)
-    if labels.missing == "coin":
-        raise ValueError("blocking needs the expected or as_value policy")
-    order = sorted(range(len(labels.sources)), key=lambda i: labels.weights[i])
-    held, block = 0, []
-    for i in order:
-        if 2 * held <= labels.total_weight:
-            block.append(labels.sources[i])
-        held += labels.weights[i]
-    incomplete = F.lit(False)
-    for s in labels.sources:
-        incomplete = incomplete | F.col(s).isNull()
-    has_gap = labels.missing != "as_value" and bool(base.filter(incomplete).limit(1).count())
-    use = labels.sources if has_gap else block
-    key = F.array(*(F.struct(F.lit(s).alias("src"), F.coalesce(F.col(s).cast("string"), F.lit("\x00missing") if labels.missing == "as_value" else F.lit(None).cast("string")).alias("label")) for s in use))
-    keyed = base.select("u", F.inline(key)).filter("label is not null")
-    near = keyed.alias("a").join(keyed.alias("b"), (F.col("a.src") == F.col("b.src")) & (F.col("a.label") == F.col("b.label")) & (F.col("a.u") < F.col("b.u"))).select(F.col("a.u").alias("lu"), F.col("b.u").alias("rv")).distinct()
-    full = near.join(base.alias("l"), F.col("lu") == F.col("l.u")).join(base.alias("r"), F.col("rv") == F.col("r.u"))
-    return full.select(*out).filter(F.col("num") < F.lit(below) * den)
+    out = (F.col("l.u").alias("u"), F.col("r.u").alias("v"), num.alias("num"), F.lit(labels.den).cast("long").alias("den"), F.col("l.cnt").alias("wu"), F.col("r.cnt").alias("wv"))
+    return base.alias("l").join(base.alias("r"), F.col("l.u") < F.col("r.u")).select(*out)
 
 
 def label_frequencies(labels: LabelTable) -> DataFrame:
@@ -199,6 +232,44 @@ def outliers(assigned: DataFrame, max_size: int = 1, cluster: str = "cluster") -
     return assigned.join(small, cluster)
 
 
+def distance_to_own(labels: LabelTable, result_atoms: DataFrame) -> DataFrame:
+    """labels, cnt, cluster, size and mean distance of one object to the others of its cluster (null for clusters of one), from histograms."""
+    sizes = result_atoms.filter("not split").groupBy("cluster").agg(F.sum("cnt").alias("size"))
+    out = result_atoms.join(sizes, "cluster", "left").withColumn("size", F.when(F.col("split"), 1).otherwise(F.col("size")))
+    apart = F.lit(0).cast("decimal(38,0)")
+    for i, (s, w) in enumerate(zip(labels.sources, labels.weights, strict=True)):
+        text = F.coalesce(F.col(s).cast("string"), F.lit("\x00missing")) if labels.missing == "as_value" else F.col(s).cast("string")
+        kept = result_atoms.filter("not split").select("cluster", text.alias("t"), "cnt").filter("t is not null")
+        same = kept.groupBy("cluster", "t").agg(F.sum("cnt").alias(f"same{i}")).withColumnRenamed("t", f"t{i}")
+        known = kept.groupBy("cluster").agg(F.sum("cnt").alias(f"known{i}"))
+        out = out.withColumn("text", text).join(known, "cluster", "left").join(same.withColumnRenamed("cluster", f"c{i}"), (F.col("cluster") == F.col(f"c{i}")) & (F.col("text") == F.col(f"t{i}")), "left").drop("text", f"t{i}", f"c{i}")
+        present = F.coalesce(F.col(f"known{i}"), F.lit(0))
+        # twice the distance: 2 to known others with another label, 1 to each other object where a label is missing
+        twice = F.when(text.isNull(), F.col("size") - 1).otherwise(2 * (present - F.coalesce(F.col(f"same{i}"), F.lit(0))) + F.col("size") - present)
+        apart = apart + F.lit(w) * twice
+    mean = F.when(F.col("size") > 1, apart.cast("double") / (F.col("size") - 1) / labels.den)
+    return out.select(*labels.sources, "cnt", "cluster", "size", mean.alias("mean_distance"))
+
+
+def lift(assigned: DataFrame, columns: list[str], cluster: str = "cluster", max_size: int | None = None) -> DataFrame:
+    """cluster, size, column, value, n and lift of the commonest value of each column in each cluster (of at most max_size members).
+
+    lift: the value's share in the cluster over its share in the whole table; ties go to the least value.
+    """
+    entry = lambda c: F.struct(F.lit(c).alias("column"), F.coalesce(F.col(c).cast("string"), F.lit("missing")).alias("value"))
+    sized = assigned.select(F.col(cluster).alias("cluster"), F.inline(F.array(*(entry(c) for c in columns))))
+    counts = sized.groupBy("cluster", "column", "value").agg(F.count("*").alias("n"))
+    sizes = assigned.groupBy(F.col(cluster).alias("cluster")).agg(F.count("*").alias("size"))
+    if max_size is not None:
+        sizes = sizes.filter(F.col("size") <= max_size)
+    top = counts.join(sizes, "cluster").groupBy("cluster", "size", "column").agg(F.max(F.struct("n", "value")).alias("r"), F.max("n").alias("n"))
+    least = counts.join(top.select("cluster", "column", "n"), ["cluster", "column", "n"]).groupBy("cluster", "column", "n").agg(F.min("value").alias("value"))
+    whole = counts.groupBy("column", "value").agg(F.sum("n").alias("all_n"))
+    total = assigned.agg(F.count("*").alias("total"))
+    out = top.select("cluster", "size", "column").join(least, ["cluster", "column"]).join(whole, ["column", "value"]).crossJoin(F.broadcast(total))
+    return out.select("cluster", "size", "column", "value", "n", (F.col("n") / F.col("size") * F.col("total") / F.col("all_n")).alias("lift"))
+
+
 def small_clusters(assigned: DataFrame, cluster: str, max_size: int = 8) -> DataFrame:
     return outliers(assigned, max_size, cluster).orderBy(F.desc("size"), cluster)
 

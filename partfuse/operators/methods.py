@@ -17,8 +17,8 @@ from pyspark.sql.types import StructField, StructType
 from ..model import FusionResult, LabelTable
 from ..plans import DENSE_CAP, choose
 from . import kernels, measures
-from .atoms import collapse, numbered
-from .rounds import average_merge_rounds, center_splitting_rounds, local_move_rounds, shared_table
+from .atoms import collapse, hashed_atoms, numbered
+from .rounds import average_merge_rounds, ball_carving_rounds, center_splitting_rounds, local_move_rounds, shared_table
 
 
 def codes_of(columns: list) -> np.ndarray:
@@ -77,10 +77,10 @@ def best_input(labels: LabelTable) -> FusionResult:
     """
     costs = input_costs(labels).collect()  # a row per input
     best = min(costs, key=lambda r: (r["d2"], r["src"]))["src"]
-    from pyspark.sql import Window
-
-    atoms = numbered(labels).withColumn("cluster", F.when(F.col(best).isNull(), F.col("atom_id")).otherwise(F.min("atom_id").over(Window.partitionBy(best))))
-    out = atoms.withColumn("split", F.col(best).isNull())
+    named = F.xxhash64(F.col(best).cast("string"))
+    if labels.missing != "as_value":
+        named = F.when(F.col(best).isNull(), F.col("atom_id")).otherwise(named)
+    out = hashed_atoms(labels).withColumn("cluster", named).withColumn("split", F.col(best).isNull() if labels.missing != "as_value" else F.lit(False))
     return FusionResult("best_input", labels, out, [(best, min(r["d2"] for r in costs))])
 
 
@@ -104,7 +104,7 @@ def input_costs(labels: LabelTable) -> DataFrame:
 
 def zero_distance_groups(labels: LabelTable) -> FusionResult:
     """One cluster per label tuple (P7); objects with the same missing slots are not at distance 0 and stay apart."""
-    atoms = numbered(labels)
+    atoms = hashed_atoms(labels)
     gap = F.lit(False)
     for s in labels.sources:
         gap = gap | (F.col(s).isNull() if labels.missing != "as_value" else F.lit(False))
@@ -112,11 +112,11 @@ def zero_distance_groups(labels: LabelTable) -> FusionResult:
 
 
 def single_cluster(labels: LabelTable) -> FusionResult:
-    return FusionResult("single_cluster", labels, numbered(labels).withColumn("cluster", F.lit(0).cast("long")).withColumn("split", F.lit(False)))
+    return FusionResult("single_cluster", labels, hashed_atoms(labels).withColumn("cluster", F.lit(0).cast("long")).withColumn("split", F.lit(False)))
 
 
 def all_singletons(labels: LabelTable) -> FusionResult:
-    return FusionResult("all_singletons", labels, numbered(labels).withColumn("cluster", F.col("atom_id")).withColumn("split", F.lit(True)))
+    return FusionResult("all_singletons", labels, hashed_atoms(labels).withColumn("cluster", F.col("atom_id")).withColumn("split", F.lit(True)))
 
 
 def _alpha(alpha: float | str) -> float:
@@ -127,36 +127,44 @@ def _alpha(alpha: float | str) -> float:
 
 
 def ball_carving(labels: LabelTable, alpha: float | str = 0.25, order: str = "incident", keep_atoms: bool = False, cap: int = DENSE_CAP, seed: int = 0) -> FusionResult:
-    """Balls of radius 1/2 around nodes in the order of their incident weight."""
+    """Balls of radius 1/2 around nodes in the order of their incident weight (P2); beyond the cap the same balls, in rounds."""
     value = _alpha(alpha)
-    if choose(labels, cap, False).strategy != "dense":
-        return sample_and_assign(labels, base="ball_carving", sample_size=cap, alpha=value)
-    return _dense("ball_carving", labels, lambda num, own, cnt, den, _: kernels.ball_carving(num, cnt, den, value, order, keep_atoms, seed))
+    if choose(labels, cap).strategy != "dense":
+        return ball_carving_rounds(labels, value, order, keep_atoms, seed)
+    return _dense("ball_carving", labels, lambda num, own, cnt, den, _: kernels.ball_carving(num, cnt, den, value, order, keep_atoms, seed, own))
 
 
 def average_merge(labels: LabelTable, stop: float = 0.5, k: int | None = None, cap: int = DENSE_CAP) -> FusionResult:
-    """Bottom-up merges by mean distance."""
+    """Bottom-up merges by mean distance (P3); beyond the cap mutual nearest clusters merge in rounds.
+
+    Rounds look only at clusters that share a label, so a fixed k or a stop above 1/2, which may need others, is refused there.
+    """
     limit = Fraction(str(stop)).limit_denominator(10**6)
     if choose(labels, cap).strategy != "dense":
-        if k is not None or stop != 0.5:
-            raise ValueError("a fixed k or another stop needs the dense form: more atoms than its cap")
-        return average_merge_rounds(labels)
+        if k is not None or limit > Fraction(1, 2):
+            raise ValueError("a fixed k or a stop above 1/2 needs the dense form: more atoms than its cap")
+        return average_merge_rounds(labels, limit)
     return _dense("average_merge", labels, lambda num, own, cnt, den, _: kernels.average_merge(num, cnt, den, limit, k))
 
 
-def center_splitting(labels: LabelTable, k: int | None = None, assign: str = "center", cap: int = DENSE_CAP) -> FusionResult:
-    """Top-down splits by far centres."""
+def center_splitting(labels: LabelTable, k: int | None = None, assign: str = "center", cap: int = DENSE_CAP, first: str = "exact") -> FusionResult:
+    """Top-down splits by far centres (P4); beyond the cap one pass a centre.  first='sweep' takes the first pair from a double sweep there."""
     if choose(labels, cap).strategy != "dense":
         if assign != "center":
             raise ValueError("assign='cost' needs the dense form: more atoms than its cap")
-        return center_splitting_rounds(labels, k)
+        return center_splitting_rounds(labels, k, first)
     return _dense("center_splitting", labels, lambda num, own, cnt, den, _: kernels.center_splitting(num, own, cnt, den, k, assign))
 
 
 def local_moves(labels: LabelTable, init: str | FusionResult = "singletons", k0: int = 10, max_sweeps: int = 1000, k: int | None = None, cap: int = DENSE_CAP, seed: int = 1) -> FusionResult:
-    """Single moves until none helps (P5); from a start of its own or as the second step after another method."""
+    """Single moves until none helps (P5); from a start of its own or as the second step after another method.
+
+    Beyond the cap moves are made in guarded batches, which end in a partition that no single move improves, though not always the same one.
+    """
     if choose(labels, cap).strategy != "dense":
-        return local_move_rounds(labels, init if isinstance(init, FusionResult) else zero_distance_groups(labels), seed=seed)
+        if k is not None:
+            raise ValueError("a fixed k needs the dense form: more atoms than its cap")
+        return local_move_rounds(labels, init if isinstance(init, FusionResult) else _start(labels, init, k0, seed), seed=seed)
     if isinstance(init, FusionResult):
         start = init.atoms.select(*labels.sources, F.when(F.col("split"), -1 - F.col("atom_id")).otherwise(F.col("cluster")).alias("__start"))
         cond = F.lit(True)
@@ -175,6 +183,15 @@ def local_moves(labels: LabelTable, init: str | FusionResult = "singletons", k0:
     return _dense("local_moves", labels, kernel)
 
 
+def _start(labels: LabelTable, init: str, k0: int, seed: int) -> FusionResult:
+    """A trivial partition to start from."""
+    if init == "one":
+        return single_cluster(labels)
+    atoms = hashed_atoms(labels)
+    cluster = F.col("atom_id") if init == "singletons" else F.pmod(F.xxhash64("atom_id", F.lit(seed)), F.lit(k0))
+    return FusionResult("start", labels, atoms.withColumn("cluster", cluster).withColumn("split", F.lit(False)))
+
+
 def _null_safe(cond, sources):
     for s in sources:
         cond = cond & F.col(f"l.{s}").eqNullSafe(F.col(f"s.{s}"))
@@ -188,49 +205,66 @@ def refine(result: FusionResult, **kwargs) -> FusionResult:
 METHODS = {"best_input": best_input, "ball_carving": ball_carving, "average_merge": average_merge, "center_splitting": center_splitting, "local_moves": local_moves, "zero_distance_groups": zero_distance_groups}
 
 
+#: Gains of rows and clusters that a task holds at once.
+SLICE = 1 << 21
+
 # --- sampling ----------------------------------------------------------------------------------------------------------
 
 
 def frozen_assignment(atoms: DataFrame, labels: LabelTable, model: DataFrame) -> DataFrame:
     """atoms with cluster: the cluster of the model of least cost, or null where a singleton is no dearer (M11, frozen model).
 
-    model: (labels, cnt, cluster) of the sample's atoms, of a checked number; it goes to the tasks as label histograms.
+    model: (labels, cnt, cluster) of the sample's atoms, of a checked number; it goes to the tasks as label histograms, a list of clusters for each
+    label.  Rows are scored in slices, so a task holds at most SLICE gains at once.
     """
     sources, weights = list(labels.sources), np.array(labels.weights, dtype=np.int64)
     got = model.select(*(F.col(s).cast("string").alias(s) for s in sources), "cnt", "cluster").toPandas()  # at most the sample's atoms
-    names = np.sort(got["cluster"].unique()) if len(got) else np.zeros(0, np.int64)
+    names = np.sort(got["cluster"].unique()).astype(np.int64) if len(got) else np.zeros(0, np.int64)
     at = np.searchsorted(names, got["cluster"].to_numpy()) if len(got) else np.zeros(0, int)
+    as_value = labels.missing == "as_value"
     tables = []
     for i, s in enumerate(sources):
-        values = sorted(v for v in got[s].dropna().unique())
-        place = {v: j for j, v in enumerate(values)}
-        hist = np.zeros((len(values) + 1, len(names)), np.int64)
-        known = got[s].notna().to_numpy()
-        np.add.at(hist, ([place[v] for v in got[s][known]], at[known]), got["cnt"].to_numpy()[known])
-        present = hist.sum(axis=0)
-        gain = weights[i] * (present[None, :] - 2 * hist)
-        tables.append((place, np.vstack([gain, np.zeros((1, len(names)), np.int64)])))
-    as_value = labels.missing == "as_value"
+        text = got[s].fillna("\x00missing") if as_value else got[s]
+        known = text.notna().to_numpy()
+        place = {v: j for j, v in enumerate(sorted(set(text[known])))}
+        row = np.array([place[v] for v in text[known]], np.int64)
+        cell, inverse = np.unique(row * max(1, len(names)) + at[known], return_inverse=True)
+        count = np.bincount(inverse, weights=got["cnt"].to_numpy()[known], minlength=len(cell)).astype(np.int64)
+        starts = np.searchsorted(cell, np.arange(len(place) + 1) * max(1, len(names)))
+        present = np.bincount(at[known], weights=got["cnt"].to_numpy()[known], minlength=len(names)).astype(np.int64)
+        # the last two rows: unknown labels match nothing, missing ones are neutral
+        tables.append((place, np.append(starts, starts[-1]), cell % max(1, len(names)), 2 * weights[i] * count, weights[i] * present))
     schema = StructType([*(f for f in atoms.schema.fields if f.name not in ("cluster",)), StructField("cluster", model.schema["cluster"].dataType)])
     cast = atoms.select(*(c for c in atoms.columns if c != "cluster"), *(F.col(s).cast("string").alias("__" + s) for s in sources))
 
+    def gains(codes: list[tuple[np.ndarray, np.ndarray]], n: int) -> np.ndarray:
+        """rows x clusters"""
+        out = np.zeros((n, len(names)), np.int64)
+        for (row, missing), (_, starts, cluster, gain, present) in zip(codes, tables, strict=True):
+            out += np.where(missing[:, None], 0, present[None, :])
+            size = np.where(missing, 0, starts[row + 1] - starts[row])
+            which = np.repeat(starts[row], size) + np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
+            out[np.repeat(np.arange(n), size), cluster[which]] -= gain[which]  # a label has a cluster once
+        return out
+
     def run(batches):
         for b in batches:
             t = pa.Table.from_batches([b])
-            gain = np.zeros((b.num_rows, len(names)), np.int64)
-            for s, (place, table) in zip(sources, tables, strict=True):
-                d = t.column("__" + s).combine_chunks().dictionary_encode()
-                values = d.dictionary.to_pylist()
-                # unknown labels match nothing; missing ones are neutral
-                rows = np.array([place.get(v, len(place)) for v in values] + [len(place) if as_value else len(place) + 1])
-                at_row = np.where(np.asarray(d.is_null()), len(values), np.asarray(d.indices.fill_null(0)))
-                gain += table[rows[at_row]]
-            if len(names):
-                best = gain.argmin(axis=1)
-                joins = gain[np.arange(len(best)), best] < 0
-                cluster = pa.array(names[best].astype(np.int64), mask=~joins)
-            else:
-                cluster = pa.nulls(b.num_rows, pa.int64())
+            codes = []
+            for s, (place, *_) in zip(sources, tables, strict=True):
+                column = t.column("__" + s).combine_chunks()
+                d = (column.fill_null("\x00missing") if as_value else column).dictionary_encode()
+                rows = np.array([place.get(v, len(place)) for v in d.dictionary.to_pylist()] + [len(place)])
+                gone = np.asarray(d.is_null())
+                codes.append((rows[np.where(gone, len(rows) - 1, np.asarray(d.indices.fill_null(0)))], gone))
+            best, joins = np.zeros(b.num_rows, np.int64), np.zeros(b.num_rows, bool)
+            step = max(1, SLICE // max(1, len(names)))
+            for lo in range(0, b.num_rows if len(names) else 0, step):
+                part = [(row[lo : lo + step], gone[lo : lo + step]) for row, gone in codes]
+                gain = gains(part, len(part[0][0]))
+                best[lo : lo + step] = gain.argmin(axis=1)
+                joins[lo : lo + step] = gain.min(axis=1) < 0
+            cluster = pa.array(names[best], mask=~joins) if len(names) else pa.nulls(b.num_rows, pa.int64())
             yield t.select([f.name for f in schema.fields[:-1]]).append_column("cluster", cluster).combine_chunks().to_batches()[0]
 
     return cast.mapInArrow(run, schema)
@@ -255,7 +289,7 @@ def sample_and_assign(labels: LabelTable, base: str = "center_splitting", sample
         if not left:
             break
         if not recluster:
-            parts.append(left_atoms.withColumn("cluster", F.concat(F.lit("x"), F.xxhash64(*labels.sources).cast("string"))).withColumn("split", F.lit(True)))
+            parts.append(left_atoms.withColumn("cluster", F.xxhash64(F.lit("left"), *labels.sources)).withColumn("split", F.lit(True)))
             break
         # the rows behind the leftover tuples, so that copies weigh in the sample and in every count
         rows = rest.df.alias("l").join(left_atoms.alias("s"), _null_safe(F.lit(True), labels.sources), "left_semi").select(*labels.sources)
@@ -273,7 +307,7 @@ def sample_and_assign(labels: LabelTable, base: str = "center_splitting", sample
 
 def _named(atoms: DataFrame, kind: str, depth: int) -> DataFrame:
     sources = [c for c in atoms.columns if c not in ("cnt", "cluster", "split", "atom_id")]
-    return atoms.select(*sources, "cnt", F.concat(F.lit(f"{kind}{depth}-"), F.col("cluster").cast("string")).alias("cluster"), "split")
+    return atoms.select(*sources, "cnt", F.xxhash64(F.lit(f"{kind}{depth}"), "cluster").alias("cluster"), "split")
 
 
 def _sample_level(labels: LabelTable, base: str, size: int, seed: int, sample, refined: bool, kwargs: dict) -> tuple[DataFrame, DataFrame]:

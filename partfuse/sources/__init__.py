@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import random
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -61,15 +63,27 @@ def documents_missing(spark: SparkSession, sf_dir: str, **kwargs) -> LabelTable:
     return labels_from_columns(df, "id", ["lang", "size", "quality", "toxic"], **kwargs)
 
 
+#: Marks that a text holds or lacks, by feature.
+_MARKS = {"has_pipe": "|", "has_at": "@", "has_hash": "#", "has_percent": "%", "has_shout": "!", "has_newline": "\n", "has_accent": "é", "has_license": "icense"}
+DOCUMENT_FLAGS = [*_MARKS, "has_digit", "ends_period", "is_long", "is_english", "in_capitals"]
+_CONTAINS = {k: ("contains(text, chr(10))" if v == "\n" else f"contains(text, '{v}')") for k, v in _MARKS.items()}
+_FLAG_SQL = _CONTAINS | {"has_digit": "regexp_matches(text, '[0-9]')", "ends_period": "suffix(text, '.')", "is_long": "n_chars > 500", "is_english": "lang = 'en'", "in_capitals": "length(regexp_replace(text, '[^A-Z]', '', 'g')) > 0.2 * n_chars"}
+DOCUMENT_FLAGS_SQL = "SELECT doc_id AS id, " + ", ".join(f"CASE WHEN n_chars >= 20 THEN ({v})::INT END AS {k}" for k, v in _FLAG_SQL.items()) + " FROM documents"
+
+
 def documents_flags(spark: SparkSession, sf_dir: str, **kwargs) -> tuple[LabelTable, DataFrame]:
     """Yes-or-no features of texts, unknown for very short ones, and (id, class) with quality as the class."""
     d = load(spark, sf_dir, "documents")
-    t, f = F.col("text"), {}
-    for name, mark in (("pipe", "|"), ("at", "@"), ("hash", "#"), ("percent", "%"), ("shout", "!"), ("newline", "\n"), ("accent", "é"), ("license", "icense")):
-        f[name] = t.contains(mark)
-    f |= {"digit": t.rlike("[0-9]"), "period": t.endswith("."), "long": F.col("n_chars") > 500, "english": F.col("lang") == "en", "capitals": F.regexp_count(t, F.lit("[A-Z]")) > 0.2 * F.col("n_chars")}
+    t = F.col("text")
+    f = {name: t.contains(mark) for name, mark in _MARKS.items()}
+    f |= {"has_digit": t.rlike("[0-9]"), "ends_period": t.endswith("."), "is_long": F.col("n_chars") > 500, "is_english": F.col("lang") == "en", "in_capitals": F.regexp_count(t, F.lit("[A-Z]")) > 0.2 * F.col("n_chars")}
     df = d.select(F.col("doc_id").alias("id"), *(F.when(F.col("n_chars") >= 20, v.cast("int")).alias(k) for k, v in f.items()))
-    return labels_from_columns(df, "id", list(f), **kwargs), load(spark, sf_dir, "labels").select(F.col("doc_id").alias("id"), F.col("quality").alias("class"))
+    return labels_from_columns(df, "id", DOCUMENT_FLAGS, **kwargs), load(spark, sf_dir, "labels").select(F.col("doc_id").alias("id"), F.col("quality").alias("class"))
+
+
+def embedding_points(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """id, x, y, label: the first two coordinates of the embeddings."""
+    return load(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding")[0].cast("double").alias("x"), F.col("embedding")[1].cast("double").alias("y"), "label")
 
 
 def embedding_bits(spark: SparkSession, sf_dir: str, bits: int = 8, **kwargs) -> LabelTable:
@@ -80,13 +94,25 @@ def embedding_bits(spark: SparkSession, sf_dir: str, bits: int = 8, **kwargs) ->
 
 def star_census(spark: SparkSession, sf_dir: str, **kwargs) -> LabelTable:
     """Eight nominal columns over the joined star, without an id."""
-    li = load(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_returnflag", "l_linestatus")
+    return labels_from_columns(_star(spark, sf_dir), None, CENSUS, **kwargs)
+
+
+def star_census_class(spark: SparkSession, sf_dir: str, **kwargs) -> tuple[LabelTable, DataFrame]:
+    """The same, and the rows of (labels, class): whether the discount is at least 0.05."""
+    j = _star(spark, sf_dir)
+    return labels_from_columns(j, None, CENSUS, **kwargs), j.select(*CENSUS, "class")
+
+
+CENSUS = ["l_returnflag", "l_linestatus", "o_orderpriority", "o_orderstatus", "c_mktsegment", "n_regionkey", "p_type", "p_brand"]
+
+
+def _star(spark: SparkSession, sf_dir: str) -> DataFrame:
+    li = load(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_returnflag", "l_linestatus", (F.col("l_discount") >= 0.05).cast("int").alias("class"))
     o = load(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderpriority", "o_orderstatus")
     c = load(spark, sf_dir, "customer").select("c_custkey", "c_mktsegment", "c_nationkey")
     n = load(spark, sf_dir, "nation").select("n_nationkey", "n_regionkey")
     p = load(spark, sf_dir, "part").select("p_partkey", "p_type", "p_brand")
-    j = li.join(o, F.col("l_orderkey") == F.col("o_orderkey")).join(c, F.col("o_custkey") == F.col("c_custkey")).join(n, F.col("c_nationkey") == F.col("n_nationkey")).join(p, F.col("l_partkey") == F.col("p_partkey"))
-    return labels_from_columns(j, None, ["l_returnflag", "l_linestatus", "o_orderpriority", "o_orderstatus", "c_mktsegment", "n_regionkey", "p_type", "p_brand"], **kwargs)
+    return li.join(o, F.col("l_orderkey") == F.col("o_orderkey")).join(c, F.col("o_custkey") == F.col("c_custkey")).join(n, F.col("c_nationkey") == F.col("n_nationkey")).join(p, F.col("l_partkey") == F.col("p_partkey"))
 
 
 # --- worked example and planted data -----------------------------------------------------------------------------------
@@ -105,15 +131,37 @@ def tight_instance(spark: SparkSession, m: int, k: int) -> LabelTable:
     return labels_from_columns(df, "id", [f"c{i}" for i in range(m)])
 
 
-def planted_blobs(spark: SparkSession, k_star: int = 5, per: int = 100, noise: float = 0.2, seed: int = 1, spread: float = 0.03) -> DataFrame:
-    """id, x, y, planted: Gaussian groups around k_star centres on a circle, and a share of uniform noise (planted = -1).  Scales with ``per``."""
+def random_centres(k_star: int, seed: int, apart: float = 0.2) -> list[tuple[float, float]]:
+    """Centres drawn at random in the unit square; one nearer than ``apart`` to another is drawn again, so that groups don't melt into one."""
+    rnd = random.Random(1000 * k_star + seed)
+    out: list[tuple[float, float]] = []
+    while len(out) < k_star:
+        c = (rnd.random(), rnd.random())
+        if all((c[0] - x) ** 2 + (c[1] - y) ** 2 >= apart**2 for x, y in out):
+            out.append(c)
+    return out
+
+
+def planted_blobs(spark: SparkSession, k_star: int = 5, per: int = 100, noise: float = 0.2, seed: int = 1, spread: float = 0.03, centres: list[tuple[float, float]] | None = None) -> DataFrame:
+    """id, x, y, planted: Gaussian groups around k_star centres, at random in the unit square unless given, and a share of uniform noise (planted = -1).
+
+    Scales with ``per``.
+    """
     n = k_star * per
     total = n + int(noise * n)
-    angle = F.lit(2 * 3.141592653589793) * (F.col("id") % k_star) / k_star
-    inside = F.col("id") < n
-    x = F.when(inside, 0.5 + 0.35 * F.cos(angle) + spread * F.randn(seed)).otherwise(F.rand(seed + 1))
-    y = F.when(inside, 0.5 + 0.35 * F.sin(angle) + spread * F.randn(seed + 2)).otherwise(F.rand(seed + 3))
-    return spark.range(total).select("id", x.alias("x"), y.alias("y"), F.when(inside, (F.col("id") % k_star).cast("int")).otherwise(-1).alias("planted"))
+    at = centres or random_centres(k_star, seed)
+    inside, group = F.col("id") < n, F.col("id") % k_star
+    pick = lambda i: F.element_at(F.array(*(F.lit(c[i]) for c in at)), (group + 1).cast("int"))
+    x = F.when(inside, pick(0) + spread * F.randn(seed)).otherwise(F.rand(seed + 1))
+    y = F.when(inside, pick(1) + spread * F.randn(seed + 2)).otherwise(F.rand(seed + 3))
+    return spark.range(total).select("id", x.alias("x"), y.alias("y"), F.when(inside, group.cast("int")).otherwise(-1).alias("planted"))
+
+
+def majority_blocks(spark: SparkSession, k: int = 4, size: int = 6, m: int = 5) -> LabelTable:
+    """k blocks whose objects are together in most inputs and apart from other blocks in most: input i moves one object of each block, the i-th."""
+    own = F.floor(F.col("id") / size)
+    moved = lambda i: F.when(F.col("id") % size == i, own + 1000 + i).otherwise(own)
+    return labels_from_columns(spark.range(k * size).select("id", *(moved(i).alias(f"c{i}") for i in range(m))), "id", [f"c{i}" for i in range(m)])
 
 
 def planted_shapes(spark: SparkSession, n: int = 800, seed: int = 1) -> DataFrame:
