@@ -8,8 +8,11 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import method_queries
 from . import sources as S
-from .model import LabelTable, add_hierarchy, bin_numeric, describe_inputs, federate, labels_from_columns, replicate
+from .functions import pair_disagrees
+from .method_queries import fused_blobs
+from .model import LabelTable, add_hierarchy, bin_numeric, describe_inputs, encode, federate, labels_from_columns, replicate
 from .operators import baselines as B
 from .operators import measures as M
 from .operators import methods as P
@@ -32,8 +35,8 @@ TABLES = {
 
 def _atoms(name: str) -> str:
     sql, cols, _ = TABLES[name]
-    c = ", ".join(cols)
-    return f"t AS ({sql}), a AS (SELECT {c}, count(*) AS cnt, row_number() OVER (ORDER BY {c}) AS i FROM t GROUP BY {c})"
+    c, order = ", ".join(cols), ", ".join(f"{x} NULLS FIRST" for x in cols)
+    return f"t AS ({sql}), a AS (SELECT {c}, count(*) AS cnt, row_number() OVER (ORDER BY {order}) AS i FROM t GROUP BY {c})"
 
 
 def _num(cols: tuple[str, ...], weights: dict[str, int] | None = None, as_value: bool = False) -> str:
@@ -256,91 +259,27 @@ _add("tight_instance_ratio", "SELECT * FROM (VALUES (3, 2, 4, 3), (4, 2, 6, 4),
     )
 )
 
-# --- methods on the tables: every property is recomputed by SQL-style counting -----------------------------------------
-
-
-def _postcondition(s, d, f):
-    """Cluster pairs of average_merge whose mean distance is still below 1/2, and clusters whose inner mean is above it."""
-    r = P.average_merge(f(s, d))
-    sizes = r.atoms.groupBy("cluster").agg(F.sum("cnt").alias("size"))
-    near = M.cluster_distances(M.histograms(r.atoms, r.labels.sources, n="cnt"), sizes, r.labels).filter(2 * F.col("num") < F.col("den"))
-    return near.agg(F.count("*").alias("violations"))
-
-
-def _fixpoint(s, d, f):
-    """Improving moves that local_moves left: gains of every atom against the final histograms."""
-    r = P.local_moves(f(s, d), "one")
-    t = LabelTable(r.atoms.select("atom_id", *r.labels.sources), "atom_id", r.labels.sources, r.labels.weights)
-    own = r.atoms.select("atom_id", F.col("cluster").alias("mine"), (F.col("cnt") * r.labels.total_weight).alias("self"))
-    g = M.assignment_costs(t, M.histograms(r.atoms, r.labels.sources, n="cnt")).join(own, "atom_id")
-    g = g.withColumn("gain", F.col("gain") + F.when(F.col("cluster") == F.col("mine"), F.col("self")).otherwise(0))
-    best = g.groupBy("atom_id").agg(F.least(F.min("gain"), F.lit(0)).alias("least"), F.min(F.when(F.col("cluster") == F.col("mine"), F.col("gain"))).alias("here"))
-    return best.filter(F.col("least") < F.col("here")).agg(F.count("*").alias("violations"))
-
-
-_ZERO = "SELECT 0::BIGINT AS violations"
-for _n in ("orders", "customer"):
-    _add(f"average_merge_postcondition_{_n}", _ZERO)(lambda s, d, f=TABLES[_n][2]: _postcondition(s, d, f))
-for _n in ("orders", "embedding_bits"):
-    _add(f"local_moves_fixpoint_{_n}", _ZERO)(lambda s, d, f=TABLES[_n][2]: _fixpoint(s, d, f))
-_add("triangle_violations_lineitem", _ZERO)(lambda s, d: M.triangle_violations(M.pair_distances(S.lineitem_flags(s, d))).agg(F.count("*").alias("violations")))
-
-
-def method_table(labels: LabelTable, classes: DataFrame | None = None, seed: int = 1) -> DataFrame:
-    """A row for each method: k, cost, ratio to the bound, impurity (the form of the comparison tables)."""
-    bound = int(M.majority_bound(labels).first()["bound_d2"])
-    merged, carved, split = P.average_merge(labels), P.ball_carving(labels, 0.4), P.center_splitting(labels)
-    results = [P.best_input(labels), merged, split, carved, P.refine(merged), P.all_singletons(labels)]
-    out = None
-    for name, r in zip(("best_input", "average_merge", "center_splitting", "ball_carving_040", "local_moves", "all_singletons"), results, strict=True):
-        row = P.report(r, bound).withColumn("method", F.lit(name))
-        if classes is not None and name != "all_singletons":
-            row = row.crossJoin(M.impurity(r.assignment().join(classes, "id"), "cluster", "class").select(F.round("impurity", 3).alias("impurity")))
-        elif classes is not None:
-            row = row.withColumn("impurity", F.lit(0.0))
-        out = row if out is None else out.unionByName(row)
-    return out
-
-
-Q["votes_table_documents"] = lambda s, d: method_table(*S.documents_flags(s, d, missing="as_value"))
-Q["mushrooms_table_events"] = lambda s, d: method_table(*S.events_class(s, d))
-Q["method_table_orders"] = lambda s, d: method_table(S.orders_mixed(s, d))
-Q["census_sample_and_assign"] = lambda s, d: P.report(P.sample_and_assign(S.star_census(s, d), "center_splitting", 2000))
-Q["sample_and_assign_lineitem"] = lambda s, d: P.report(P.sample_and_assign(S.lineitem_flags(s, d), "average_merge", 1000))
-Q["center_splitting_rounds_orders"] = lambda s, d: P.report(P.center_splitting(S.orders_mixed(s, d), cap=10))
-Q["average_merge_rounds_lineitem"] = lambda s, d: P.report(P.average_merge(S.lineitem_flags(s, d), cap=10))
-Q["average_merge_orders"] = lambda s, d: P.average_merge(S.orders_mixed(s, d)).assignment()
-Q["average_merge_k10_orders"] = lambda s, d: P.report(P.average_merge(S.orders_mixed(s, d), k=10))
-Q["ball_carving_025_customer"] = lambda s, d: P.report(P.ball_carving(S.customer_hier(s, d)))
-Q["link_count_documents"] = lambda s, d: B.link_count_clusters(S.documents_flags(s, d)[0], 2, 0.73)
-Q["info_loss_documents"] = lambda s, d: B.info_loss_clusters(S.documents_flags(s, d)[0], 2, 0.0)
-Q["kmeans_sweep_blobs"] = lambda s, d: fused_blobs(s, 5)
-Q["vanilla_shapes"] = lambda s, d: fused_shapes(s)
-Q["input_entropy_orders"] = lambda s, d: describe_inputs(S.orders_mixed(s, d)).select("src", "k", "n_missing")
-SQL["input_entropy_orders"] = SQL["input_summary_orders"]
-
-
-def fused_blobs(spark: SparkSession, k_star: int, per: int = 100, seed: int = 1) -> DataFrame:
-    """k of the fusion of nine k-means runs on planted blobs, and its agreement with the planted groups away from noise."""
-    pts = S.planted_blobs(spark, k_star, per, seed=seed).cache()
-    runs = B.kmeans_sweep(pts, range(2, 11), ["x", "y"])
-    labels = labels_from_columns(runs, "id", [f"km{k}" for k in range(2, 11)])
-    got = P.average_merge(labels).assignment().join(pts.select("id", "planted"), "id").filter("planted >= 0")
-    big = got.groupBy("cluster").agg(F.count("*").alias("n")).filter(F.col("n") >= per / 4)
-    return big.agg(F.count("*").alias("main_clusters")).crossJoin(M.pair_agreement(got, "cluster", "planted").select(F.round("agreement", 4).alias("agreement")))
-
-
-def fused_shapes(spark: SparkSession) -> DataFrame:
-    """Agreement with the planted groups of each vanilla input and of their fusion."""
-    pts = S.planted_shapes(spark).cache()
-    labels = B.vanilla_inputs(pts, ["x", "y"], 7)
-    fused = P.average_merge(labels).assignment().select("id", F.col("cluster").alias("fused"))
-    both = labels.df.join(pts.select("id", "planted"), "id").join(fused, "id").cache()
-    out = None
-    for c in (*labels.sources, "fused"):
-        row = M.pair_agreement(both, c, "planted").select(F.lit(c).alias("clustering"), F.round("agreement", 4).alias("agreement"))
-        out = row if out is None else out.unionByName(row)
-    return out
+# --- methods on the tables ---------------------------------------------------------------------------------------------
+
+method_queries.register(_add, TABLES, _den, _num, _atoms)
+
+_entropy = " UNION ALL ".join(
+    f"SELECT '{c}' AS src, count(*) AS k, (SELECT count(*) FROM o) - sum(n)::BIGINT AS n_missing, max(n) / sum(n) AS max_share, round(ln(sum(n)) - sum(n * ln(n)) / sum(n), 9) AS entropy FROM (SELECT {c}, count(*) AS n FROM o WHERE {c} IS NOT NULL GROUP BY {c})"
+    for c in TABLES["orders"][1]
+)
+_add("input_entropy_orders", f"WITH o AS ({TABLES['orders'][0]}) {_entropy}")(lambda s, d: describe_inputs(S.orders_mixed(s, d)).withColumn("entropy", F.round("entropy", 9)))
+_add("encode_orders", " UNION ALL ".join(f"SELECT '{c}' AS src, {c}::VARCHAR AS label, dense_rank() OVER (ORDER BY {c}::VARCHAR)::INT AS code FROM (SELECT DISTINCT {c} FROM ({TABLES['orders'][0]}))" for c in TABLES["orders"][1]))(lambda s, d: encode(S.orders_mixed(s, d))[1])
+_add("pair_disagrees_customer", f"WITH q AS (SELECT segment, balance, count(*) AS n FROM ({TABLES['customer'][0]}) GROUP BY ALL) SELECT (sum(x) + sum(y) - 2 * sum(xy))::BIGINT // 2 AS disagreements FROM (SELECT n * n AS xy, 0 AS x, 0 AS y FROM q UNION ALL SELECT 0, sum(n) * sum(n), 0 FROM q GROUP BY segment UNION ALL SELECT 0, 0, sum(n) * sum(n) FROM q GROUP BY balance)")(
+    lambda s, d: _by_pairs(S.customer_hier(s, d))
+)
+
+
+def _by_pairs(t: LabelTable) -> DataFrame:
+    """Disagreements of two inputs by looking at every pair of atoms; the SQL counts them from cluster sizes."""
+    a = collapse(t).withColumn("h", F.struct(*t.sources))
+    l, r = a.alias("l"), a.alias("r")
+    apart = pair_disagrees(F.col("l.segment"), F.col("r.segment"), F.col("l.balance"), F.col("r.balance"))
+    return l.join(r, F.col("l.h") < F.col("r.h")).agg(F.sum(apart * F.col("l.cnt") * F.col("r.cnt")).alias("disagreements"))
 
 
 _jn = "WITH t AS ({t}), a AS (SELECT {c}, row_number() OVER (ORDER BY {c}) - 1 AS i FROM (SELECT DISTINCT {c} FROM t)), s AS (SELECT l.i AS u, r.i AS v, ({agree})::BIGINT AS agree FROM a l JOIN a r ON l.i < r.i)"
@@ -371,12 +310,19 @@ def _stream_windows(s, d):
         assigned = T.assign_stream(T.event_labels(raw), labels, model)
         name = "partfuse_replay_" + folder.rsplit("-", 1)[-1].replace("-", "_")
         out = T.run_available(T.window_counts(assigned, "1 day"), name, "complete", folder)
-        return out.groupBy("start").agg(F.sum("n").alias("n")).select(F.date_format("start", "yyyy-MM-dd").alias("day"), "n")
+        return out.select(F.date_format("start", "yyyy-MM-dd").alias("day"), "cluster", "n")
     finally:
         shutil.rmtree(folder, ignore_errors=True)
 
 
-_add("stream_window_events", "SELECT strftime(ts, '%Y-%m-%d') AS day, count(*) AS n FROM events GROUP BY 1")(_stream_windows)
+_sgn = " + ".join(f"CASE WHEN f.{c} = m.{c} THEN -1 ELSE 1 END" for c in TABLES["events"][1])
+_add(
+    "stream_window_events",
+    f"""WITH t AS ({TABLES['events'][0].replace('event_id AS id', "event_id AS id, strftime(ts, '%Y-%m-%d') AS d")}), c AS ({', '.join(TABLES['events'][1])}), m AS (SELECT {', '.join(TABLES['events'][1])}, count(*) AS cnt FROM t WHERE id % 10 = 0 GROUP BY ALL),
+      f AS (SELECT {', '.join(TABLES['events'][1])}, row_number() OVER () AS i FROM t GROUP BY ALL),
+      g AS (SELECT i, m.day AS c, sum(m.cnt * ({_sgn})) AS gain FROM f, m GROUP BY ALL), b AS (SELECT i, arg_min(c, (gain, c)) AS c, min(gain) AS gain FROM g GROUP BY i)
+      SELECT t.d AS day, CASE WHEN b.gain < 0 THEN b.c ELSE -1 END::BIGINT AS cluster, count(*) AS n FROM t JOIN f ON {' AND '.join(f't.{c} = f.{c}' for c in TABLES['events'][1])} JOIN b USING (i) GROUP BY ALL""".replace(f"c AS ({', '.join(TABLES['events'][1])}), ", ""),
+)(_stream_windows)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
