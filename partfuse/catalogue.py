@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 from functools import reduce
 
@@ -10,6 +11,7 @@ from pyspark.sql import functions as F
 
 from . import method_queries
 from . import sources as S
+from . import streaming as T
 from .functions import pair_disagrees
 from .method_queries import fused_blobs
 from .model import LabelTable, add_hierarchy, bin_numeric, describe_inputs, encode, federate, labels_from_columns, replicate
@@ -294,35 +296,82 @@ _add("rows_outside_sample_orders", "SELECT o_orderkey AS id FROM orders WHERE o_
 _add("cluster_coverage_customer", f"WITH g AS (SELECT segment, nation, region, balance, count(*) AS n FROM ({TABLES['customer'][0]}) GROUP BY ALL) SELECT n, count(*) AS clusters, sum(n)::BIGINT AS members FROM g GROUP BY n")(lambda s, d: collapse(S.customer_hier(s, d)).groupBy(F.col("cnt").alias("n")).agg(F.count("*").alias("clusters"), F.sum("cnt").alias("members")))
 
 
+def _event_stream(s, d):
+    """Events as a stream, the labels and a frozen model of one event in ten, whose clusters are the days."""
+    labels = S.events_cat(s, d)
+    model = collapse(LabelTable(labels.df.filter("id % 10 = 0"), "id", labels.sources, labels.weights)).withColumn("cluster", F.col("day").cast("long"))
+    raw = s.readStream.schema(S.load(s, d, "events").schema).parquet(f"{d}/events.parquet*").withColumn("ts", F.col("ts").cast("timestamp"))
+    return T.event_labels(raw), labels, model
+
+
 def _stream_windows(s, d):
     """The windowed assignment of events, replayed as a stream; equals the batch."""
-    import shutil
-    import tempfile
+    rows, labels, model = _event_stream(s, d)
+    out = T.run_available(T.window_counts(T.assign_stream(rows, labels, model), "1 day"), f"partfuse_windows_{uuid.uuid4().hex}", "complete")
+    return out.select(F.date_format("start", "yyyy-MM-dd").alias("day"), "cluster", "n")
 
-    from . import streaming as T
 
-    labels = S.events_cat(s, d)
-    model = collapse(LabelTable(labels.df.filter("id % 10 = 0"), "id", labels.sources, labels.weights)).withColumn("cluster", F.col("day").cast("long"))
-    folder = tempfile.mkdtemp(prefix="partfuse-stream-")
-    try:
-        events = S.load(s, d, "events")
-        raw = s.readStream.schema(events.schema).parquet(f"{d}/events.parquet*").withColumn("ts", F.col("ts").cast("timestamp"))
-        assigned = T.assign_stream(T.event_labels(raw), labels, model)
-        name = "partfuse_replay_" + folder.rsplit("-", 1)[-1].replace("-", "_")
-        out = T.run_available(T.window_counts(assigned, "1 day"), name, "complete", folder)
-        return out.select(F.date_format("start", "yyyy-MM-dd").alias("day"), "cluster", "n")
-    finally:
-        shutil.rmtree(folder, ignore_errors=True)
+def _stream_histograms(s, d):
+    """Label counts by cluster that a stream keeps as it assigns events."""
+    rows, labels, model = _event_stream(s, d)
+    return T.run_available(T.running_histograms(T.assign_stream(rows, labels, model), labels.sources), f"partfuse_hist_{uuid.uuid4().hex}", "complete")
+
+
+def _stream_known(s, d):
+    """Events by the cluster of exactly their tuple in the frozen model, by a join of the stream with a table."""
+    rows, labels, model = _event_stream(s, d)
+    out = T.run_available(T.with_known_clusters(rows, labels, model), f"partfuse_known_{uuid.uuid4().hex}")
+    return out.groupBy(F.coalesce("cluster", F.lit(-1)).alias("cluster")).agg(F.count("*").alias("n"))
 
 
 _sgn = " + ".join(f"CASE WHEN f.{c} = m.{c} THEN -1 ELSE 1 END" for c in TABLES["events"][1])
-_add(
-    "stream_window_events",
-    f"""WITH t AS ({TABLES['events'][0].replace('event_id AS id', "event_id AS id, strftime(ts, '%Y-%m-%d') AS d")}), c AS ({', '.join(TABLES['events'][1])}), m AS (SELECT {', '.join(TABLES['events'][1])}, count(*) AS cnt FROM t WHERE id % 10 = 0 GROUP BY ALL),
-      f AS (SELECT {', '.join(TABLES['events'][1])}, row_number() OVER () AS i FROM t GROUP BY ALL),
-      g AS (SELECT i, m.day AS c, sum(m.cnt * ({_sgn})) AS gain FROM f, m GROUP BY ALL), b AS (SELECT i, arg_min(c, (gain, c)) AS c, min(gain) AS gain FROM g GROUP BY i)
-      SELECT t.d AS day, CASE WHEN b.gain < 0 THEN b.c ELSE -1 END::BIGINT AS cluster, count(*) AS n FROM t JOIN f ON {' AND '.join(f't.{c} = f.{c}' for c in TABLES['events'][1])} JOIN b USING (i) GROUP BY ALL""".replace(f"c AS ({', '.join(TABLES['events'][1])}), ", ""),
-)(_stream_windows)
+_ev, _evc = TABLES["events"][0].replace("event_id AS id", "event_id AS id, strftime(ts, '%Y-%m-%d') AS d"), TABLES["events"][1]
+_streamed = f"""WITH t AS ({_ev}), m AS (SELECT {', '.join(_evc)}, count(*) AS cnt FROM t WHERE id % 10 = 0 GROUP BY ALL),
+      f AS (SELECT {', '.join(_evc)}, row_number() OVER () AS i FROM t GROUP BY {', '.join(_evc)}),
+      g AS (SELECT i, m.day AS c, sum(m.cnt * ({_sgn})) AS gain FROM f, m GROUP BY ALL), b AS (SELECT i, arg_min(c, (gain, c)) AS c, min(gain) AS gain FROM g GROUP BY i),
+      s AS (SELECT t.*, CASE WHEN b.gain < 0 THEN b.c ELSE -1 END::BIGINT AS cluster FROM t JOIN f ON {' AND '.join(f't.{c} = f.{c}' for c in _evc)} JOIN b USING (i))"""
+_add("stream_window_events", f"{_streamed} SELECT d AS day, cluster, count(*) AS n FROM s GROUP BY ALL")(_stream_windows)
+_add("stream_histograms_events", f"{_streamed} " + " UNION ALL ".join(f"SELECT cluster, '{c}' AS src, {c}::VARCHAR AS label, count(*) AS cnt FROM s WHERE cluster >= 0 GROUP BY ALL" for c in _evc))(_stream_histograms)
+_add("stream_static_join_events", f"{_streamed} SELECT coalesce(m.day, -1)::BIGINT AS cluster, count(*) AS n FROM t LEFT JOIN m ON {' AND '.join(f't.{c} = m.{c}' for c in _evc)} GROUP BY ALL")(_stream_known)
+
+
+def _sql_impurity(s, d):
+    from .sql import impurity_sql
+
+    _event_clusters(s, d).createOrReplaceTempView("pf_events")
+    return s.sql(impurity_sql("pf_events", "cluster", "class"))
+
+
+_add("impurity_sql_events", SQL["impurity_events"].replace("SELECT sum(s)::BIGINT AS n, sum(s - m)::BIGINT AS minority", "SELECT sum(s)::BIGINT AS n, sum(s - m)::BIGINT AS minority, 100.0::DOUBLE * sum(s - m) / sum(s) AS impurity"))(_sql_impurity)
+
+
+def _sql_disagreements(s, d):
+    from .sql import disagreements_sql
+
+    S.orders_mixed(s, d).df.createOrReplaceTempView("pf_orders")
+    return s.sql(disagreements_sql("pf_orders", "status", "y")).select(F.col("disagreements").cast(_LONG))
+
+
+_add("disagreements_sql_orders", SQL["disagreement_two_inputs_orders"])(_sql_disagreements)
+
+
+def _sql_confusion(s, d):
+    from .sql import confusion_sql
+
+    _event_clusters(s, d).createOrReplaceTempView("pf_events")
+    return s.sql(confusion_sql("pf_events", "cluster", "class"))
+
+
+_add("confusion_rollup_events", f"SELECT class, cluster, count(*) AS n FROM ({_ec}) GROUP BY ROLLUP (class, cluster)")(_sql_confusion)
+
+
+def _sql_optimum(s, d):
+    from .sql import optimum_by_sql
+
+    return optimum_by_sql(s, S.fig_example(s)).select(F.col("d2").cast("int").alias("d2"), F.col("partitions").cast("int").alias("partitions"))
+
+
+_add("fig_example_optimum", "SELECT 10 AS d2, 1 AS partitions")(_sql_optimum)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -38,14 +38,19 @@ def linkage(points: DataFrame, method: str, k: int, features: list[str], id_col:
 
 
 def kmeans_sweep(points: DataFrame, ks: range | list[int], features: list[str], id_col: str = "id", seed: int = 1, max_iter: int = 20) -> DataFrame:
-    """points with a column km<k> for each k (B8, C5): one cached vector column, predictions by chained transforms, no joins."""
+    """points with a column km<k> for each k (B8, C5): one cached vector column, fits side by side, predictions by chained transforms, no joins."""
+    from concurrent.futures import ThreadPoolExecutor
+
     from pyspark.ml.clustering import KMeans
     from pyspark.ml.feature import VectorAssembler
 
     v = VectorAssembler(inputCols=features, outputCol="__v").transform(points).cache()
+    v.count()
+    with ThreadPoolExecutor(4) as pool:
+        models = list(pool.map(lambda k: KMeans(k=k, seed=seed, maxIter=max_iter, featuresCol="__v", predictionCol=f"km{k}").fit(v), ks))
     out = v
-    for k in ks:
-        out = KMeans(k=k, seed=seed, maxIter=max_iter, featuresCol="__v", predictionCol=f"km{k}").fit(v).transform(out)
+    for m in models:
+        out = m.transform(out)
     return out.drop("__v")
 
 

@@ -369,3 +369,35 @@ def test_rivals_through_a_sample(spark):
         r = P.FusionResult("rival", t, atoms)
         assert P.report(r).first()["n"] == 300
         assert M.impurity(r.assignment().join(truth, "id"), "cluster", "class").first()["impurity"] < 5
+
+
+def test_streams_recluster_join_and_correct(spark, tmp_path):
+    from partfuse import streaming as T
+    from partfuse.model import LabelTable
+    from partfuse.operators.atoms import collapse
+
+    d = "/root/testdata/sf0.001"
+    labels = S.events_cat(spark, d)
+    model = collapse(LabelTable(labels.df.filter("id % 97 = 0"), "id", labels.sources, labels.weights)).withColumn("cluster", F.xxhash64("kind", "day", "part"))
+    S.load(spark, d, "events").repartition(2).write.parquet(str(tmp_path / "in"))
+    stream = lambda: T.event_labels(T.read_events(spark, str(tmp_path / "in")))
+    T.recluster_leftovers(T.assign_stream(stream(), labels, model), labels, str(tmp_path / "out")).start().awaitTermination()
+    batch = T.assign_stream(T.event_labels(S.load(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))), labels, model)
+    alone = batch.filter("cluster is null").count()
+    assert alone and spark.read.parquet(str(tmp_path / "out/singletons")).count() == alone
+    versions = spark.read.parquet(str(tmp_path / "out/models"))
+    assert versions.filter(F.col("version") == versions.agg(F.max("version")).first()[0]).agg(F.sum("cnt")).first()[0] == alone
+    S.load(spark, d, "events").filter("event_id % 50 = 0").select("event_id", (F.col("ts").cast("timestamp") + F.expr("interval 5 minutes") * (F.col("event_id") % 100 / 25).cast("int")).alias("corrected_at")).write.parquet(str(tmp_path / "fix"))
+    fixes = spark.readStream.schema("event_id long, corrected_at timestamp").parquet(str(tmp_path / "fix"))
+    got = T.run_available(T.corrected(T.read_events(spark, str(tmp_path / "in"), 100), fixes), "corrected_events")
+    assert {r["event_id"] for r in got.collect()} == {i for i in range(0, 1001, 50) if spark.read.parquet(str(tmp_path / "fix")).filter(f"event_id = {i}").count() and 5 * (i % 100 // 25) <= 10}
+
+
+def test_sql_views(spark):
+    from partfuse import sql
+
+    t = S.orders_mixed(spark, "/root/testdata/sf0.001")
+    r = P.zero_distance_groups(t)
+    assert sql.create_views(t, r) == ["pf_labels", "pf_atoms", "pf_assigned", "pf_hist", "pf_assignment"]
+    assert spark.sql("SELECT count(DISTINCT cluster) FROM pf_assignment").first()[0] == spark.table("pf_atoms").count()
+    assert spark.sql("SELECT sum(cnt) FROM pf_hist WHERE src = 'status'").first()[0] == 1500
