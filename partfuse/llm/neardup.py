@@ -1,4 +1,17 @@
-"""MinHash near-duplicate detection: one-permutation hashing, optimal densification, banded buckets, star-shaped candidate edges."""
+"""MinHash near-duplicate detection: one-permutation hashing, optimal densification, banded buckets, star-shaped candidate edges.
+
+A document's set is its distinct word shingles.  One hash of each shingle fills BINS bins with the least hash of each; an empty bin takes the value of the
+first filled one in an order of its own.  Documents that agree in a band of ROWS bins share a bucket.  Stars, not pairs, come out of a bucket: edges from its least
+member to those with GROUP_FLOOR equal bins; members that the centre rejects are compared with the others of the bucket (LINK_FLOOR).  Components of
+these edges are candidate groups, inside which pairs are decided on the full sets, in parts of bounded size.
+
+What can be missed: a pair with a similarity of s shares no bucket with probability (1 - s^ROWS)^(BINS / ROWS), 5e-8 at 0.8, and shows fewer than LINK_FLOOR
+equal bins there with one of about 1e-10.  No pair is lost to the choice of a centre or to the size of a group.
+
+Defined results: documents without a word, with null text or null id are linked with nothing and kept; a text of any length is read whole; rows that share an id
+count as one document that has the sets of all of them; of a group the least id is kept, and of equal rows with it ``keep_first`` keeps one; an empty table gives an
+empty result; ``near_duplicates`` reads id and text only (an id column with the name of a result column is returned as ``doc_<name>``), and ``keep_first`` passes all columns on whatever their names.
+"""
 
 from __future__ import annotations
 
@@ -8,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructField, StructType
 
-from .common import materialise
+from .common import drop_table, fresh, materialise
 from .components import connected_components
 from .textkernel import Block, blocks, mix
 
@@ -174,12 +187,12 @@ def bucket_links(ids: list, sigs: np.ndarray, rejected: np.ndarray, side: np.nda
     return out
 
 
-def star_candidates(reps: DataFrame, floor: int) -> DataFrame:
+def star_candidates(reps: DataFrame, floor: int, spent: list[DataFrame]) -> DataFrame:
     """Edges from the least member of each bucket to its others, if enough bins of their signatures agree, and edges of the rejected ones.
 
     A member that the centre rejects is compared with all others of its bucket (LINK_FLOOR), so two documents that share a bucket and
     could be linked are in one group whatever the centre is.  A bucket of more than GROUP_DOCS members is split into parts, and every
-    pair of parts is compared.
+    pair of parts is compared.  spent: gets the tables that the result is made from.
     """
     rows = reps.select("rep", F.explode("bands").alias("key"))
     centre = rows.groupBy("key").agg(F.min("rep").alias("a"), F.count("*").alias("n")).filter("n > 1")
@@ -200,6 +213,7 @@ def star_candidates(reps: DataFrame, floor: int) -> DataFrame:
     far = star.filter("not near").select("a", F.col("b").alias("rep")).distinct()
     # of two members the pair is decided already
     rejected = materialise(spokes.filter("n > 2").join(far, ["a", "rep"]).select("key", "rep", "n"), "near-rejected")
+    spent += [star, rejected]
     n_rejected = rejected.count()
     if not n_rejected:
         return near
@@ -228,7 +242,7 @@ def star_candidates(reps: DataFrame, floor: int) -> DataFrame:
     return near.unionByName(dealt.groupBy("slot", "x", "y").applyInArrow(solve, near.schema)).distinct()
 
 
-def class_links(docs: DataFrame, reps: DataFrame, groups: DataFrame, id_col: str, text_col: str, words: int, percent: int) -> DataFrame:
+def class_links(docs: DataFrame, reps: DataFrame, groups: DataFrame, id_col: str, text_col: str, words: int, percent: int, spent: list[DataFrame]) -> DataFrame:
     """Spanning links of every candidate group, each pair of the group decided on full sets.
 
     A group of more than GROUP_DOCS documents or GROUP_SHINGLES shingles is split into parts; every pair of parts is a task
@@ -239,6 +253,7 @@ def class_links(docs: DataFrame, reps: DataFrame, groups: DataFrame, id_col: str
     known = known.join(parts, "component").withColumn("part", F.pmod(F.xxhash64("rep"), F.col("parts")).cast("int"))
     source = docs.select(F.col(id_col).alias("rep"), F.col(text_col).alias("text"))
     ids = materialise(known.select("rep"), "near-ids")
+    spent.append(ids)
     if ids.count() <= BROADCAST_IDS:  # few documents are in a group: the others' texts need not be dealt out
         source = source.join(F.broadcast(ids), "rep", "left_semi")
     texts = source.join(known, "rep")
@@ -277,33 +292,36 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
        that its centre rejects are compared with all others of the bucket.
     3. Components of the candidate edges are groups within which every pair is decided on the full sets (in bounded parts).
     4. Components of the confirmed links give component_id.
-
-    Defined results: documents without a word, with null text or null id are linked with nothing; rows that share an id count as one
-    document that has the sets of all of them; an empty table gives an empty result.
     """
+    made = ("n_shingles", "component_id", "kept")
+    named_id = f"doc_{id_col}" if id_col in made else id_col
+    docs, id_col, text_col = docs.select(F.col(id_col).alias("doc"), F.col(text_col).alias("text")), "doc", "text"
     base = materialise(profile(docs, id_col, text_col, words), "near-profile")
     key = ["k1", "k2", "n_shingles"]
     classes = base.filter((F.col("n_shingles") > 0) & F.col(id_col).isNotNull()).groupBy(*key).agg(F.min(id_col).alias("rep"))
     reps = materialise(base.join(classes.withColumnRenamed("rep", id_col), [*key, id_col]).select(F.col(id_col).alias("rep"), "n_shingles", "bands", "sig"), "near-classes")
-    near = connected_components(star_candidates(reps, GROUP_FLOOR))
+    spent: list[DataFrame] = []
+    near = connected_components(star_candidates(reps, GROUP_FLOOR, spent))
     heads = near.select(F.col("component").alias("node"), "component").distinct()
-    links = class_links(docs, reps, near.unionByName(heads), id_col, text_col, words, percent)
-    found = connected_components(links)
+    found = connected_components(class_links(docs, reps, near.unionByName(heads), id_col, text_col, words, percent, spent))
+    for used in (*spent, near, reps):
+        drop_table(used)
     named = classes.join(found, classes["rep"] == found["node"], "left").select(*key, F.coalesce("component", "rep").alias("component_id"))
     named = materialise(named, "near-named")  # a plain table: a join with it can split the rows of a class of very many copies
     out = base.select(id_col, *key).join(named, key, "left")
     component = F.coalesce("component_id", id_col)
-    return out.select(id_col, "n_shingles", component.alias("component_id"), F.coalesce(F.col(id_col) == component, F.lit(True)).alias("kept"))
+    return out.select(F.col(id_col).alias(named_id), "n_shingles", component.alias("component_id"), F.coalesce(F.col(id_col) == component, F.lit(True)).alias("kept"))
 
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, percent: int = 80) -> DataFrame:
     """One document of each group, with all its columns; of rows that share an id one stays."""
-    decided = materialise(near_duplicates(docs, id_col, text_col, words, percent).select(F.col(id_col).alias("__id"), "kept"), "near-kept")
-    repeated = bool(decided.filter("kept and __id is not null").groupBy("__id").count().filter("count > 1").limit(1).count())
-    gone = decided.filter("not kept").select("__id").distinct()
+    (own,) = fresh(docs.columns, "gone")
+    decided = materialise(near_duplicates(docs.select(F.col(id_col).alias("doc"), F.col(text_col).alias("text")), "doc", "text", words, percent).select(F.col("doc").alias(own), "kept"), "near-kept")
+    repeated = bool(decided.filter(F.col("kept") & F.col(own).isNotNull()).groupBy(own).count().filter("count > 1").limit(1).count())
+    gone = decided.filter("not kept").select(own).distinct()
     if gone.count() <= BROADCAST_IDS:
         gone = F.broadcast(gone)
-    out = docs.join(gone, docs[id_col] == F.col("__id"), "left_anti")
+    out = docs.join(gone, docs[id_col] == F.col(own), "left_anti")
     if repeated:
         null_id = out.filter(F.col(id_col).isNull())
         out = out.filter(F.col(id_col).isNotNull()).dropDuplicates([id_col]).unionByName(null_id)
