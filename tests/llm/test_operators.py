@@ -137,6 +137,54 @@ def test_toxicity_learns_words(spark, docs, empty):
     assert {r["score"] for r in toxicity.score_toxicity(docs, none, ["doc_id"]).collect()} == {0.0}
 
 
+def test_toxicity_scores_equal_plain_convolution(spark):
+    """The folded scorer against filters run word by word, on texts of 0 to 60 words."""
+    rng = np.random.default_rng(3)
+    f = lambda *shape: rng.standard_normal(shape).astype(np.float32)
+    emb = f(toxicity.PAD + 1, toxicity.DIM) * 0.3
+    conv = [[f(toxicity.DIM, toxicity.FILTERS) for _ in range(w)] for w in toxicity.WIDTHS]
+    bias, out = [f(toxicity.FILTERS) for _ in toxicity.WIDTHS], [f(toxicity.FILTERS) for _ in toxicity.WIDTHS]
+    model = toxicity.ToxicityModel(emb, conv, bias, out, 0.25, None, np.zeros(1), 0.0).fold()
+    texts = ["", "word", prose(2, 1), prose(3, 2), prose(60, 3)]
+    (block,) = blocks(pa.array(texts), separators=toxicity.NOT_ALNUM)
+    got, ids = model.raw(block), toxicity.word_ids(block)
+    for i in range(len(texts)):
+        v = [emb[row].sum(axis=0) for row in ids[block.offsets[i] : block.offsets[i + 1]]]
+        z = 0.25
+        for w, width in enumerate(toxicity.WIDTHS):
+            for k in range(toxicity.FILTERS):
+                tops = [sum(float(v[a + j] @ conv[w][j][:, k]) for j in range(width) if a + j < len(v)) for a in range(len(v))]
+                z += max(0.0, max(tops, default=0.0) + float(bias[w][k])) * float(out[w][k])
+        assert got[i] == pytest.approx(z, rel=1e-4, abs=1e-4)
+
+
+def test_held_out_rows_of_the_given_tables(spark):
+    """op5 and op9 on rows that they did not learn from."""
+    from partfuse.llm.queries import QUERIES
+
+    d = "/root/testdata/sf0.1"
+    docs = table(spark, d, "documents").select("doc_id", "lang")
+    got = QUERIES["op5_language_id"](spark, d).filter("held_out").join(docs, "doc_id").filter("lang_pred <> 'und'")
+    right, n = got.agg(F.avg((F.col("lang") == F.col("lang_pred")).cast("int")), F.count("*")).first()
+    assert n > 1500 and right > 0.98
+    labels = table(spark, d, "labels").select("doc_id", "toxic")
+    rows = QUERIES["op9_toxicity"](spark, d).filter("held_out").join(labels, "doc_id").collect()
+    truth, said = np.array([r["toxic"] for r in rows]), np.array([r["predicted"] for r in rows])
+    assert len(rows) > 600 and (truth == said).mean() > 0.97
+    assert said[truth == 1].mean() > 0.85 and said[truth == 0].mean() < 0.02
+
+
+def test_samples_are_bounded_and_never_empty(spark):
+    from partfuse.llm.common import bounded_sample
+
+    for n in range(8):
+        one = spark.range(200).select(F.lit(n).alias("doc_id"), F.col("id").alias("x"))
+        assert bounded_sample(one, "doc_id", 50).count() == 50
+    many = spark.range(5000).withColumnRenamed("id", "doc_id")
+    a, b = (sorted(r[0] for r in bounded_sample(many.repartition(k), "doc_id", 300).collect()) for k in (1, 7))
+    assert a == b and len(a) == 300 and bounded_sample(many, "doc_id", 10_000).count() == 5000
+
+
 # --- near-duplicates ---------------------------------------------------------------------------------------------------
 
 
