@@ -3,7 +3,8 @@
 A document's set is its distinct word shingles.  One hash of each shingle fills BINS bins with the least hash of each; an empty bin takes the value of the
 first filled one in an order of its own.  Documents that agree in a band of ROWS bins share a bucket.  Stars, not pairs, come out of a bucket: edges from its least
 member to those with GROUP_FLOOR equal bins; members that the centre rejects are compared with the others of the bucket (LINK_FLOOR).  Components of
-these edges are candidate groups, inside which pairs are decided on the full sets, in parts of bounded size.
+these edges are candidate groups.  Inside one, links are decided on the full sets: in one task if it is small, else each member against a centre first, and
+what that leaves apart against the whole group, in parts of bounded size.
 
 What can be missed: a pair with a similarity of s shares no bucket with probability (1 - s^ROWS)^(BINS / ROWS), 5e-8 at 0.8, and shows fewer than LINK_FLOOR
 equal bins there with one of about 1e-10.  No pair is lost to the choice of a centre or to the size of a group.
@@ -96,12 +97,15 @@ def linked(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     return 100 * shared >= percent * (len(a) + len(b) - shared)
 
 
-def spanning_links(ids: list, sigs: np.ndarray, sets: list[np.ndarray], side: np.ndarray | None, percent: int, floor: int) -> list[tuple]:
+def spanning_links(ids: list, sigs: np.ndarray, sets: list[np.ndarray], side: np.ndarray | None, percent: int, floor: int, joined: list | None = None) -> list[tuple]:
     """A spanning forest of the true links of a group: every pair with enough equal bins is decided on the full sets unless its
-    ends are joined already.  side: only pairs of different sides count."""
+    ends are joined already.  side: only pairs of different sides count; joined: names of the parts that are joined before."""
     n = len(ids)
     size = np.array([len(s) for s in sets])
     parent = list(range(n))
+    if joined is not None:
+        head: dict = {}
+        parent = [head.setdefault(name, i) for i, name in enumerate(joined)]
 
     def root(i: int) -> int:
         while parent[i] != i:
@@ -187,8 +191,8 @@ def bucket_links(ids: list, sigs: np.ndarray, rejected: np.ndarray, side: np.nda
     return out
 
 
-def star_candidates(reps: DataFrame, floor: int, spent: list[DataFrame]) -> DataFrame:
-    """Edges from the least member of each bucket to its others, if enough bins of their signatures agree, and edges of the rejected ones.
+def star_candidates(reps: DataFrame, floor: int, spent: list[DataFrame]) -> tuple[DataFrame, DataFrame]:
+    """Edges from the least member of each bucket to its others, if enough bins of their signatures agree; these, and those of the rejected ones.
 
     A member that the centre rejects is compared with all others of its bucket (LINK_FLOOR), so two documents that share a bucket and
     could be linked are in one group whatever the centre is.  A bucket of more than GROUP_DOCS members is split into parts, and every
@@ -216,7 +220,7 @@ def star_candidates(reps: DataFrame, floor: int, spent: list[DataFrame]) -> Data
     spent += [star, rejected]
     n_rejected = rejected.count()
     if not n_rejected:
-        return near
+        return near, near
     keys = rejected.select("key", "n").distinct()
     members = rows.join(keys, "key").join(rejected.select("key", "rep", F.lit(True).alias("rejected")), ["key", "rep"], "left")
     members = members.join(sigs, "rep").withColumn("parts", F.ceil(F.col("n") / GROUP_DOCS).cast("int"))
@@ -239,49 +243,96 @@ def star_candidates(reps: DataFrame, floor: int, spent: list[DataFrame]) -> Data
         kind = t.schema.field("rep").type
         return pa.table({"a": pa.array([p for p, _ in found], kind), "b": pa.array([q for _, q in found], kind)})
 
-    return near.unionByName(dealt.groupBy("slot", "x", "y").applyInArrow(solve, near.schema)).distinct()
+    return near, near.unionByName(dealt.groupBy("slot", "x", "y").applyInArrow(solve, near.schema)).distinct()
 
 
-def class_links(docs: DataFrame, reps: DataFrame, groups: DataFrame, id_col: str, text_col: str, words: int, percent: int, spent: list[DataFrame]) -> DataFrame:
-    """Spanning links of every candidate group, each pair of the group decided on full sets.
-
-    A group of more than GROUP_DOCS documents or GROUP_SHINGLES shingles is split into parts; every pair of parts is a task
-    of its own, so no task holds a whole large group, and no pair is left out.
-    """
-    known = reps.join(groups, reps["rep"] == groups["node"]).select("rep", "sig", "n_shingles", "component")
-    parts = known.groupBy("component").agg(F.ceil(F.greatest(F.count("*") / F.lit(GROUP_DOCS), F.sum("n_shingles") / F.lit(float(GROUP_SHINGLES)))).cast("int").alias("parts"))
-    known = known.join(parts, "component").withColumn("part", F.pmod(F.xxhash64("rep"), F.col("parts")).cast("int"))
+def with_sets(rows: DataFrame, docs: DataFrame, id_col: str, text_col: str, words: int, spent: list[DataFrame]) -> DataFrame:
+    """rows (rep and others) with shingles, the sorted distinct hashes of each document's set; only their texts are dealt out."""
     source = docs.select(F.col(id_col).alias("rep"), F.col(text_col).alias("text"))
-    ids = materialise(known.select("rep"), "near-ids")
+    ids = materialise(rows.select("rep"), "near-ids")
     spent.append(ids)
     if ids.count() <= BROADCAST_IDS:  # few documents are in a group: the others' texts need not be dealt out
         source = source.join(F.broadcast(ids), "rep", "left_semi")
-    texts = source.join(known, "rep")
-    schema = StructType([texts.schema["rep"], *StructType.fromDDL("component long, x int, y int, part int, sig binary, shingles binary").fields])
-    schema["component"].dataType = texts.schema["component"].dataType
+    joined = rows.join(source, "rep").select(*rows.columns, "text")
+    schema = StructType([*(joined.schema[c] for c in rows.columns), *StructType.fromDDL("shingles binary").fields])
 
     def sets(batches):
         for t in batches:
             if t.num_rows:
-                own = [s.tobytes() for b in blocks(t.column(1)) for s in shingle_sets(b, words)]
-                yield pa.RecordBatch.from_arrays([t.column(0), *(t.column(i) for i in range(2, 6)), t.column(6), pa.array(own, pa.binary())], names=schema.names)
+                own = [s.tobytes() for b in blocks(t.column(len(schema.names) - 1)) for s in shingle_sets(b, words)]
+                yield pa.RecordBatch.from_arrays([*t.columns[:-1], pa.array(own, pa.binary())], names=schema.names)
 
-    # a document's set is made once; its copies for the pairs of parts follow
-    made = texts.select("rep", "text", "component", F.col("part").alias("x"), F.col("parts").alias("y"), "part", "sig").mapInArrow(sets, schema)
-    dealt = made.select("rep", "component", "part", "sig", "shingles", F.explode(F.sequence(F.lit(0), F.col("y") - 1)).alias("other")).select("rep", "component", "part", "sig", "shingles", F.least("part", "other").alias("x"), F.greatest("part", "other").alias("y"))
-    link = StructType([StructField("a", texts.schema["rep"].dataType), StructField("b", texts.schema["rep"].dataType)])
+    return joined.mapInArrow(sets, schema)
 
-    def solve(t: pa.Table) -> pa.Table:
+
+def _sigs(t: pa.Table) -> np.ndarray:
+    return np.frombuffer(b"".join(t.column("sig").to_pylist()), np.uint8).reshape(-1, BINS)
+
+
+def _sets(t: pa.Table) -> list[np.ndarray]:
+    return [np.frombuffer(s, np.uint64) for s in t.column("shingles").to_pylist()]
+
+
+def class_links(docs: DataFrame, reps: DataFrame, groups: DataFrame, star: DataFrame, id_col: str, text_col: str, words: int, percent: int, spent: list[DataFrame]) -> DataFrame:
+    """Links of every candidate group that join all documents which true links join, decided on full sets.
+
+    A group of at most GROUP_DOCS documents and GROUP_SHINGLES shingles is one task.  In a larger one each member is first held against one centre
+    of a star of its own, which joins nearly all of a group of true copies.  Members outside the largest part that this leaves are compared
+    with all documents of the group, in pairs of parts of bounded size; those inside it are joined already.
+    """
+    known = reps.join(groups, reps["rep"] == groups["node"]).select("rep", "sig", "n_shingles", "component")
+    parts = known.groupBy("component").agg(F.ceil(F.greatest(F.count("*") / F.lit(GROUP_DOCS), F.sum("n_shingles") / F.lit(float(GROUP_SHINGLES)))).cast("int").alias("parts"))
+    known = materialise(known.join(parts, "component"), "near-groups")
+    spent.append(known)
+    kind = reps.schema["rep"].dataType
+    link = StructType([StructField("a", kind), StructField("b", kind)])
+    pairs = lambda found, t: pa.table({"a": pa.array([p for p, _ in found], t.schema.field("rep").type), "b": pa.array([q for _, q in found], t.schema.field("rep").type)})
+
+    def whole(t: pa.Table) -> pa.Table:
         t = t.combine_chunks()
-        ids = t.column("rep").to_pylist()
-        sigs = np.frombuffer(b"".join(t.column("sig").to_pylist()), np.uint8).reshape(-1, BINS)
-        own = [np.frombuffer(s, np.uint64) for s in t.column("shingles").to_pylist()]
-        side = np.array(t.column("part").to_pylist()) if t.column("x")[0].as_py() != t.column("y")[0].as_py() else None
-        found = spanning_links(ids, sigs, own, side, percent, LINK_FLOOR)
-        kind = t.schema.field("rep").type
-        return pa.table({"a": pa.array([p for p, _ in found], kind), "b": pa.array([q for _, q in found], kind)})
+        return pairs(spanning_links(t.column("rep").to_pylist(), _sigs(t), _sets(t), None, percent, LINK_FLOOR), t)
+
+    small = with_sets(known.filter("parts <= 1").select("rep", "component", "sig"), docs, id_col, text_col, words, spent)
+    links = small.groupBy("component").applyInArrow(whole, link)
+    large = known.filter("parts > 1")
+    if not large.limit(1).count():
+        return links
+
+    # a spoke for each member: its least centre; centres of many go to a slot for each GROUP_DOCS members
+    spokes = star.join(large.select(F.col("rep").alias("b"), "n_shingles"), "b").groupBy("b", "n_shingles").agg(F.min("a").alias("centre"))
+    slots = spokes.groupBy("centre").agg(F.ceil(F.greatest(F.count("*") / F.lit(GROUP_DOCS), F.sum("n_shingles") / F.lit(float(GROUP_SHINGLES)))).cast("int").alias("slots"))
+    members = spokes.join(slots, "centre").select(F.col("b").alias("rep"), "centre", F.pmod(F.xxhash64("b"), "slots").cast("int").alias("slot"))
+    centres = slots.select(F.col("centre").alias("rep"), "centre", F.explode(F.sequence(F.lit(0), F.col("slots") - 1)).alias("slot"))
+    sets = materialise(with_sets(large.select("rep", "component", "sig", "n_shingles", "parts"), docs, id_col, text_col, words, spent), "near-sets")
+    spent.append(sets)
+
+    def held(t: pa.Table) -> pa.Table:
+        t = t.combine_chunks()
+        ids, own, centre = t.column("rep").to_pylist(), _sets(t), t.column("centre")[0].as_py()
+        at = ids.index(centre)
+        return pairs([(centre, i) for i, s in zip(ids, own, strict=True) if i != centre and linked(own[at], s, percent)], t)
+
+    first = members.unionByName(centres).join(sets.select("rep", "shingles"), "rep").groupBy("centre", "slot").applyInArrow(held, link)
+    first = materialise(first, "near-spokes")
+    joined = connected_components(first)
+    spent += [first, joined]
+    named = sets.join(joined.toDF("node", "held_by"), F.col("rep") == F.col("node"), "left").withColumn("joined", F.coalesce("held_by", "rep")).drop("node", "held_by")
+    sizes = named.groupBy("component", "joined").agg(F.count("*").alias("n"))
+    main = sizes.groupBy("component").agg(F.max_by("joined", F.struct("n", "joined")).alias("main"))
+    named = named.join(main, "component").withColumn("loose", F.col("joined") != F.col("main"))
+    share = named.filter("loose").groupBy("component").agg(F.ceil(F.greatest(F.count("*") / F.lit(GROUP_DOCS), F.sum("n_shingles") / F.lit(float(GROUP_SHINGLES)))).cast("int").alias("loose_parts"))
+    named = named.join(share, "component")  # groups with nothing loose are done
+    spread = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    columns = ["rep", "component", "sig", "shingles", "joined"]
+    left = named.filter("loose").select(*columns, F.lit(True).alias("loose"), F.pmod(F.xxhash64("rep"), "loose_parts").cast("int").alias("x"), spread("parts").alias("y"))
+    right = named.select(*columns, F.lit(False).alias("loose"), spread("loose_parts").alias("x"), F.pmod(F.xxhash64("rep"), "parts").cast("int").alias("y"))
+
+    def across(t: pa.Table) -> pa.Table:
+        t = t.combine_chunks()
+        mark = np.array(t.column("loose").to_pylist())
+        return pairs(spanning_links(t.column("rep").to_pylist(), _sigs(t), _sets(t), mark, percent, LINK_FLOOR, t.column("joined").to_pylist()), t)
 
-    return dealt.groupBy("component", "x", "y").applyInArrow(solve, link)
+    return links.unionByName(first).unionByName(left.unionByName(right).groupBy("component", "x", "y").applyInArrow(across, link))
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, percent: int = 80) -> DataFrame:
@@ -290,7 +341,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     1. Documents with equal shingle sets form a class, which its least id stands for; copies never meet again.
     2. Representatives are bucketed by bands of their one-permutation signatures; a bucket gives a star of candidate edges, and members
        that its centre rejects are compared with all others of the bucket.
-    3. Components of the candidate edges are groups within which every pair is decided on the full sets (in bounded parts).
+    3. Components of the candidate edges are groups; documents of a group that no confirmed link joins yet are compared on full sets (in bounded parts).
     4. Components of the confirmed links give component_id.
     """
     made = ("n_shingles", "component_id", "kept")
@@ -301,9 +352,10 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     classes = base.filter((F.col("n_shingles") > 0) & F.col(id_col).isNotNull()).groupBy(*key).agg(F.min(id_col).alias("rep"))
     reps = materialise(base.join(classes.withColumnRenamed("rep", id_col), [*key, id_col]).select(F.col(id_col).alias("rep"), "n_shingles", "bands", "sig"), "near-classes")
     spent: list[DataFrame] = []
-    near = connected_components(star_candidates(reps, GROUP_FLOOR, spent))
+    star, edges = star_candidates(reps, GROUP_FLOOR, spent)
+    near = connected_components(edges)
     heads = near.select(F.col("component").alias("node"), "component").distinct()
-    found = connected_components(class_links(docs, reps, near.unionByName(heads), id_col, text_col, words, percent, spent))
+    found = connected_components(class_links(docs, reps, near.unionByName(heads), star, id_col, text_col, words, percent, spent))
     for used in (*spent, near, reps):
         drop_table(used)
     named = classes.join(found, classes["rep"] == found["node"], "left").select(*key, F.coalesce("component", "rep").alias("component_id"))
