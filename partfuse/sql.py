@@ -70,4 +70,4 @@ def optimum_by_sql(spark: SparkSession, labels: LabelTable) -> DataFrame:
         WITH p AS (SELECT * FROM set_partitions({n})), o AS (SELECT id, row_number() OVER (ORDER BY id) AS object FROM pf_ids),
         m AS (SELECT p.partition, o.id, p.cluster FROM p JOIN o USING (object)),
         c AS (SELECT u.partition, sum(CASE WHEN u.cluster = v.cluster THEN num ELSE den - num END) AS d2 FROM pf_pairs JOIN m u ON u.id = pf_pairs.u JOIN m v ON v.id = pf_pairs.v AND v.partition = u.partition GROUP BY u.partition)
-        SELECT min(d2) AS d2, count_if(d2 = (SELECT min(d2) FROM c)) AS partitions FROM c""")
+        SELECT d2, count(*) AS partitions FROM c GROUP BY d2 ORDER BY d2 LIMIT 1""")

@@ -85,8 +85,9 @@ def recluster_leftovers(assigned: DataFrame, labels: LabelTable, folder: str, me
         if rows.distinct().limit(least).count() < least:
             return
         table = LabelTable(rows, None, labels.sources, labels.weights, labels.scale, labels.missing)
-        model = solve(table).atoms.select(*labels.sources, "cnt", "cluster")
-        model.write.mode("overwrite").parquet(f"{folder}/models/version={number}")
+        solved = solve(table).atoms
+        solved.select(*labels.sources, "cnt", "cluster").write.mode("overwrite").parquet(f"{folder}/models/version={number}")
+        solved.unpersist()  # the next batch reads the same folder, with more in it
 
     return assigned.writeStream.foreachBatch(step).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True)
 
