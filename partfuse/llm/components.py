@@ -7,27 +7,26 @@ from pyspark.sql import functions as F
 
 from .common import drop_table, materialise
 
-SALTS = 128
 
+def _with_least(edges: DataFrame, spent: list[DataFrame]) -> DataFrame:
+    """edges (u, v) with m, the least v of each u.
 
-def _with_least(edges: DataFrame) -> DataFrame:
-    """edges (u, v) with m, the least v of each u.  A hub's edges stay dealt out over SALTS keys in the aggregate and in the join."""
-    salted = edges.withColumn("salt", F.pmod(F.xxhash64("v"), F.lit(SALTS)))
-    part = salted.groupBy("u", "salt").agg(F.min("v").alias("m"))
-    least = part.groupBy("u").agg(F.min("m").alias("least"))
-    known = part.select("u", "salt").join(least, "u").select("u", "salt", F.col("least").alias("m"))
-    return salted.join(known, ["u", "salt"]).select("u", "v", "m")
+    The least ones are summed up before the shuffle and written: a join with a plain table can split a hub's edges over tasks.
+    """
+    least = materialise(edges.groupBy("u").agg(F.min("v").alias("m")), "components-least")
+    spent.append(least)
+    return edges.join(least, "u")
 
 
-def _large_star(edges: DataFrame) -> DataFrame:
+def _large_star(edges: DataFrame, spent: list[DataFrame]) -> DataFrame:
     """Larger neighbours of every node go to its least one.  Edges are (u, v) with u > v."""
     both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    return _with_least(both).filter("v > u").select(F.col("v").alias("u"), F.least("m", "u").alias("v")).distinct()
+    return _with_least(both, spent).filter("v > u").select(F.col("v").alias("u"), F.least("m", "u").alias("v")).distinct()
 
 
-def _small_star(edges: DataFrame) -> DataFrame:
+def _small_star(edges: DataFrame, spent: list[DataFrame]) -> DataFrame:
     """A node and its smaller neighbours go to the least of these."""
-    small = _with_least(edges)
+    small = _with_least(edges, spent)
     small = small.select(F.inline(F.array(F.struct(F.col("v").alias("u"), F.col("m").alias("v")), F.struct("u", F.col("m").alias("v")))))
     return small.filter("u > v").distinct()
 
@@ -46,5 +45,7 @@ def connected_components(edges: DataFrame) -> DataFrame:
             return table.select(F.col("u").alias("node"), F.col("v").alias("component"))
         before = seen
         for step in (_large_star, _small_star):
-            table, old = materialise(step(table), "components"), table
-            drop_table(old)
+            spent = [table]
+            table = materialise(step(table, spent), "components")
+            for used in spent:
+                drop_table(used)
