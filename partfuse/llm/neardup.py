@@ -282,8 +282,9 @@ def class_links(docs: DataFrame, reps: DataFrame, groups: DataFrame, star: DataF
     """
     known = reps.join(groups, reps["rep"] == groups["node"]).select("rep", "sig", "n_shingles", "component")
     parts = known.groupBy("component").agg(F.ceil(F.greatest(F.count("*") / F.lit(GROUP_DOCS), F.sum("n_shingles") / F.lit(float(GROUP_SHINGLES)))).cast("int").alias("parts"))
+    parts = materialise(parts, "near-parts")  # plain tables: joins with them can split the rows of a large group
     known = materialise(known.join(parts, "component"), "near-groups")
-    spent.append(known)
+    spent += [parts, known]
     kind = reps.schema["rep"].dataType
     link = StructType([StructField("a", kind), StructField("b", kind)])
     pairs = lambda found, t: pa.table({"a": pa.array([p for p, _ in found], t.schema.field("rep").type), "b": pa.array([q for _, q in found], t.schema.field("rep").type)})
@@ -318,9 +319,11 @@ def class_links(docs: DataFrame, reps: DataFrame, groups: DataFrame, star: DataF
     spent += [first, joined]
     named = sets.join(joined.toDF("node", "held_by"), F.col("rep") == F.col("node"), "left").withColumn("joined", F.coalesce("held_by", "rep")).drop("node", "held_by")
     sizes = named.groupBy("component", "joined").agg(F.count("*").alias("n"))
-    main = sizes.groupBy("component").agg(F.max_by("joined", F.struct("n", "joined")).alias("main"))
+    main = materialise(sizes.groupBy("component").agg(F.max_by("joined", F.struct("n", "joined")).alias("main")), "near-main")
     named = named.join(main, "component").withColumn("loose", F.col("joined") != F.col("main"))
     share = named.filter("loose").groupBy("component").agg(F.ceil(F.greatest(F.count("*") / F.lit(GROUP_DOCS), F.sum("n_shingles") / F.lit(float(GROUP_SHINGLES)))).cast("int").alias("loose_parts"))
+    share = materialise(share, "near-share")
+    spent += [main, share]
     named = named.join(share, "component")  # groups with nothing loose are done
     spread = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     columns = ["rep", "component", "sig", "shingles", "joined"]
