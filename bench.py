@@ -16,6 +16,7 @@ from partfuse.operators import methods as P
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "4")
+POINTS = (50_000, 100_000, 500_000, 1_000_000)
 
 
 def planted(spark, per, sample):
@@ -29,7 +30,7 @@ def planted(spark, per, sample):
 def scaling(spark):
     """Seconds of the fusion alone by number of points; the nine inputs are made before (and timed apart)."""
     out = {}
-    for points in (50_000, 100_000, 500_000, 1_000_000):
+    for points in POINTS:
         t = time.time()
         pts = S.planted_blobs(spark, 5, points // 6)
         runs = B.kmeans_sweep(pts, range(2, 11), ["x", "y"]).select("id", *(f"km{k}" for k in range(2, 11))).cache()
