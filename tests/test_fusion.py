@@ -401,3 +401,36 @@ def test_sql_views(spark):
     assert sql.create_views(t, r) == ["pf_labels", "pf_atoms", "pf_assigned", "pf_hist", "pf_assignment"]
     assert spark.sql("SELECT count(DISTINCT cluster) FROM pf_assignment").first()[0] == spark.table("pf_atoms").count()
     assert spark.sql("SELECT sum(cnt) FROM pf_hist WHERE src = 'status'").first()[0] == 1500
+
+
+def _class_pairs_hold(spark, rows, below, policy="expected"):
+    """The rows of class_pairs, expanded, are all pairs of objects (nearer than below)."""
+    df = spark.createDataFrame(rows, "id long, a string, b string, c string")
+    t = labels_from_columns(df, "id", ["a", "b", "c"], missing=policy)
+    got = M.class_pairs(t, below).collect()
+    assert len(got) < len(rows) * (len(rows) - 1) // 2
+    of = {r["u"]: r["v"] for r in got if r["kind"] == "member"}
+    own = {r["v"]: r["num"] for r in got if r["kind"] == "member"}
+    across = {(r["u"], r["v"]): r["num"] for r in got if r["kind"] == "pair"}
+    assert set(of) == {r[0] for r in rows}
+    limit = 6 * below if below else 99
+    for i, u in enumerate(rows):
+        for v in rows[i + 1 :]:
+            gap = policy == "expected"
+            num = sum(1 if gap and (x is None or y is None) else 0 if x == y else 2 for x, y in zip(u[1:], v[1:], strict=True))
+            x, y = sorted((of[u[0]], of[v[0]]))
+            said = own[x] if x == y else across.get((x, y))
+            assert said == num if num < limit else said is None or said == num
+
+
+def test_class_pairs_hold_every_pair_of_objects(spark):
+    rnd = random.Random(3)
+    rows = [(i, rnd.choice("xy"), rnd.choice("pq"), rnd.choice("st")) for i in range(40)]
+    gaps = [(i, *(rnd.choice(["x", "y", None]) for _ in range(3))) for i in range(120)]
+    for below in (None, 0.5):
+        _class_pairs_hold(spark, rows, below)
+        _class_pairs_hold(spark, gaps, below)
+        _class_pairs_hold(spark, gaps, below, "as_value")
+    # many copies: as many rows as objects and pairs of classes, not pairs of objects
+    many = labels_from_columns(spark.range(30_000).select("id", (F.col("id") % 3).alias("a"), (F.col("id") % 2).alias("b")), "id", ["a", "b"])
+    assert M.class_pairs(many).count() == 30_000 + 15
