@@ -434,3 +434,12 @@ def test_class_pairs_hold_every_pair_of_objects(spark):
     # many copies: as many rows as objects and pairs of classes, not pairs of objects
     many = labels_from_columns(spark.range(30_000).select("id", (F.col("id") % 3).alias("a"), (F.col("id") % 2).alias("b")), "id", ["a", "b"])
     assert M.class_pairs(many).count() == 30_000 + 15
+
+
+def test_a_stream_joined_with_a_table_keeps_counts(spark):
+    from partfuse import catalogue
+
+    out = catalogue.Q["stream_static_join_events"](spark, "/root/testdata/sf0.001")
+    kept = [t.name for t in spark.catalog.listTables() if t.name.startswith("partfuse_known_")]
+    rows = spark.read.parquet("/root/testdata/sf0.001/events.parquet").count()
+    assert sum(r["n"] for r in out.collect()) == rows and all(spark.table(t).count() < 10 for t in kept)
