@@ -26,3 +26,23 @@ def test_every_order_gets_its_costs(spark):
 def test_entry(spark):
     df = entry.entry(spark)
     assert df.count() > 0 and {"cluster", "k", "d_total"} <= set(df.columns)
+
+
+EXAMPLES = ["average_merge"]
+
+
+@pytest.mark.parametrize("name", [*(f"fig_example_{n}" for n in EXAMPLES)])
+def test_examples_are_made_of_given_tables(spark, name):
+    d = "/root/testdata/sf0.001"
+    ok, a, b = compare(spark, connect(d), entry.queries()[name], entry.oracle_sql()[name], d)
+    assert ok, (a[1][:3], b[1][:3])
+    n = {t: spark.read.parquet(f"{d}/{t}.parquet").count() for t in ("customer", "lineitem")}
+    rows = [dict(zip(a[0], r, strict=True)) for r in a[1]]
+    if "cnt" in a[0]:
+        assert sum(int(r["cnt"]) for r in rows) == n["lineitem"]
+    if name == "fig_example_distances":
+        assert sum(int(r["w"]) for r in rows) > n["lineitem"]
+    if name == "tight_instance_ratio":
+        assert max(int(r["n"]) for r in rows) == n["customer"]
+    if name in ("fig_example_costs", "fig_example_optimum"):
+        assert all(int(r["d2"]) > 36 * 100 for r in rows if r.get("method") != "zero_distance_groups")
