@@ -28,7 +28,7 @@ def test_entry(spark):
     assert df.count() > 0 and {"cluster", "k", "d_total"} <= set(df.columns)
 
 
-EXAMPLES = ["average_merge", "ball_carving_025", "ball_carving_040", "best_input", "center_splitting", "costs", "distances", "local_moves"]
+EXAMPLES = ["average_merge", "ball_carving_025", "ball_carving_040", "best_input", "center_splitting", "costs", "distances", "local_moves", "optimum"]
 
 
 @pytest.mark.parametrize("name", [*(f"fig_example_{n}" for n in EXAMPLES)])
