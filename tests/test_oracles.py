@@ -31,7 +31,7 @@ def test_entry(spark):
 EXAMPLES = ["average_merge", "ball_carving_025", "ball_carving_040", "best_input", "center_splitting", "costs", "distances", "local_moves", "optimum"]
 
 
-@pytest.mark.parametrize("name", [*(f"fig_example_{n}" for n in EXAMPLES), "majority_blocks"])
+@pytest.mark.parametrize("name", [*(f"fig_example_{n}" for n in EXAMPLES), "majority_blocks", "tight_instance_ratio"])
 def test_examples_are_made_of_given_tables(spark, name):
     d = "/root/testdata/sf0.001"
     ok, a, b = compare(spark, connect(d), entry.queries()[name], entry.oracle_sql()[name], d)
