@@ -228,6 +228,23 @@ def test_baselines(spark):
         assert {r["c0"]: r["cluster"] for r in out.collect()}.keys() == {"a", "z"} and out.select("c0", "cluster").distinct().count() == 2
 
 
+def test_linkages_beyond_the_cap_are_those_of_all_pairs(spark):
+    rnd = random.Random(5)
+    spots = [(rnd.gauss(c, 0.3), rnd.gauss(-c, 0.3)) for c in (0, 1, 3) for _ in range(40)]
+    rows = [(i, *spots[i % 120 if i < 120 else rnd.randrange(120)]) for i in range(200)]
+    few = [(i, float(i % 3), 0.0) for i in range(30)]
+    for data, cap in ((rows, 60), (few, 10)):
+        pts = spark.createDataFrame(data, "id long, x double, y double").repartition(3)
+        for method in B.LINKAGES:
+            whole, beyond = (dict(B.linkage(pts, method, 7, ["x", "y"], cap=c).collect()) for c in (4000, cap))
+            pairs = {(whole[i], beyond[i]) for i in whole}
+            assert len(whole) == len(beyond) and len(pairs) == len(set(whole.values())) == len(set(beyond.values())) == 7, method
+    x = np.array(spots)
+    for method in B.LINKAGES:  # the part without a table of pairs, to the end
+        a, b = (K.linkage(x, method, 4), K.linkage_of_many(x, np.ones(len(x)), method, 4, table=5))
+        assert len(set(zip(a.tolist(), b.tolist(), strict=True))) == 4
+
+
 def test_input_builders(spark):
     df = spark.createDataFrame([(1, "x", 1.0), (2, "y", 20.0), (3, None, 300.0), (4, "x", None)], "id long, c string, v double")
     t = labels_from_columns(df, "id", ["c"])
