@@ -245,6 +245,20 @@ def test_linkages_beyond_the_cap_are_those_of_all_pairs(spark):
         assert len(set(zip(a.tolist(), b.tolist(), strict=True))) == 4
 
 
+def test_rivals_beyond_the_cap_are_those_of_all_pairs(spark):
+    rng = np.random.default_rng(4)
+    codes = np.unique(rng.integers(-1, 3, (260, 5)), axis=0)
+    cnt = rng.integers(1, 60, len(codes))
+    for theta, k in ((0.4, 2), (0.6, 9), (0.8, 2)):
+        assert (B.link_count_kernel(codes, cnt, k, theta) == B.link_count_of_many(codes, cnt, k, theta)).all()
+    for phi in (0.0, 0.3):
+        assert (B.info_loss_kernel(codes, cnt, 7, phi) == B.info_loss_kernel(codes, cnt, 7, phi, table=10)).all()
+    df = spark.createDataFrame([(i, *map(int, c)) for i, c in enumerate(codes[:40])], "id long, a int, b int, c int, d int, e int")
+    t = labels_from_columns(df, "id", list("abcde"))
+    for rival in (lambda cap: B.link_count_clusters(t, 3, 0.4, cap=cap), lambda cap: B.info_loss_clusters(t, 3, 0.0, cap=cap)):
+        assert {tuple(r) for r in rival(4000).collect()} == {tuple(r) for r in rival(10).collect()}
+
+
 def test_input_builders(spark):
     df = spark.createDataFrame([(1, "x", 1.0), (2, "y", 20.0), (3, None, 300.0), (4, "x", None)], "id long, c string, v double")
     t = labels_from_columns(df, "id", ["c"])
