@@ -1,6 +1,6 @@
 """Mixing sources to target weights: soft domain membership and nonnegative document rates.
 
-A logistic classifier is learned from a bounded sample of the labelled table; it gives every document posteriors of the domains, rounded to
+A logistic classifier is learned from all of the labelled table; it gives every document posteriors of the domains, rounded to
 1 / GRID.  Its features are the shares of the words of a text in hashed buckets, and four measures of the whole text.  A projected-gradient
 least-squares fit then finds nonnegative rates whose expected domain token totals match the targets.  The squares are of the gaps relative to their
 targets, and a step is scaled by a document's tokens, so documents with equal posteriors keep equal rates: all documents are summed up once, by their
@@ -24,12 +24,13 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_sample, fresh, materialise
+from .common import fresh, materialise
 
 #: Domains of the labelled table, by expression on its columns; the first that holds.
 DOMAINS = (("toxic", "toxic = 1"), ("poor", "quality = 0"), ("clean", "quality = 1"))
 TARGETS = {"clean": 0.88, "poor": 0.04, "toxic": 0.08}
-SAMPLE_BOUND, SAMPLE_PARTS, BUCKETS, GRID = 12_000, 16, 2048, 100
+#: So many labelled ids at most are broadcast; more are joined by a shuffle.  Rows of a partition of the labelled texts, which are dealt into at least 16.
+BROADCAST_IDS, PART_ROWS, LEAST_PARTS, BUCKETS, GRID = 1_000_000, 1000, 16, 2048, 100
 MAX_STEPS, TOLERANCE = 10_000, 1e-6
 _SEPARATORS = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 _MEASURES = ("symbols", "capitals", "fresh_words", "length")
@@ -98,19 +99,20 @@ class MixingModel:
         return F.element_at(_numbers(self.rates), first * (GRID + 1) + second + 1)
 
 
-def train(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, bound: int) -> MixingModel:
-    """The classifier, from at most ``bound`` labelled ids."""
+def train(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str) -> MixingModel:
+    """The classifier, from all labelled ids."""
     from pyspark.ml.classification import LogisticRegression
     from pyspark.ml.feature import CountVectorizerModel, Normalizer, VectorAssembler
 
     names = [d for d, _ in DOMAINS]
     domain = F.coalesce(*(F.when(F.expr(rule), F.lit(float(i))) for i, (_, rule) in enumerate(DOMAINS)))
     known = labels.select(F.col(id_col).alias("id"), domain.alias("y")).filter("y is not null and id is not null").groupBy("id").agg(F.min("y").alias("y"))
-    sample = F.broadcast(bounded_sample(known, "id", bound))  # at most ``bound`` ids
-    mine = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(sample, "id")
-    one = mine.repartition(SAMPLE_PARTS, "id").groupBy("id", "y").agg(F.min("text").alias("text"))  # an id that repeats counts once
+    n = known.count()
+    known = F.broadcast(known) if n <= BROADCAST_IDS else known.hint("merge")
+    mine = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(known, "id")
+    one = mine.repartition(max(LEAST_PARTS, -(-n // PART_ROWS)), "id").groupBy("id", "y").agg(F.min("text").alias("text"))  # an id that repeats counts once
     rows = measured(one, "text", ["y"]).select("y", F.col("buckets").cast("array<string>").alias("names"), *_MEASURES)
-    rows = materialise(rows, "mix-sample")
+    rows = materialise(rows, "mix-labelled")
     kinds = [r["y"] for r in rows.groupBy("y").count().collect()]  # a row per domain
     if len(kinds) < 2:
         return MixingModel(names)
@@ -126,9 +128,9 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, bound:
     return MixingModel(names, weights[:, :BUCKETS].tolist(), weights[:, BUCKETS:].tolist(), bias.tolist())
 
 
-def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", targets: dict[str, float] | None = None, bound: int = SAMPLE_BOUND) -> tuple[MixingModel, DataFrame]:
+def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", targets: dict[str, float] | None = None) -> tuple[MixingModel, DataFrame]:
     """The fitted model and the table of all documents' ids, tokens and posteriors."""
-    model = train(docs, labels, id_col, text_col, bound)
+    model = train(docs, labels, id_col, text_col)
     rows = materialise(model.posteriors(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), "text", ["id"]), "mix-posteriors")
     names = ["p_" + d for d in model.domains]
     cells = rows.groupBy(*names).agg(F.sum("tokens").alias("tokens")).collect()  # at most (GRID + 1)(GRID + 2) / 2 rows
