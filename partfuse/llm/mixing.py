@@ -32,7 +32,9 @@ TARGETS = {"clean": 0.88, "poor": 0.04, "toxic": 0.08}
 #: So many labelled ids at most are broadcast; more are joined by a shuffle.  Rows of a partition of the labelled texts, which are dealt into at least 16.
 BROADCAST_IDS, PART_ROWS, LEAST_PARTS, BUCKETS, GRID = 1_000_000, 1000, 16, 2048, 100
 MAX_STEPS, TOLERANCE = 10_000, 1e-6
-_SEPARATORS = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
+#: Classes are spelled out character by character: Java looks these up in a table, ranges it tries one after another.
+_SEPARATORS = "[" + "".join(f"\\x{c:02X}" for c in range(128) if not chr(c).isalnum()) + "]+"
+_CAPITALS, _MARKS = "".join(map(chr, range(ord("A"), ord("Z") + 1))), "#*$%&|<>!"
 _MEASURES = ("symbols", "capitals", "fresh_words", "length")
 
 
@@ -53,10 +55,12 @@ def _numbers(values: list[float]) -> Column:
 def measured(docs: DataFrame, text_col: str, keep: list[str]) -> DataFrame:
     """The kept columns with tokens, buckets (an array, from 1) and measures of the whole text."""
     text = F.coalesce(F.col(text_col), F.lit(""))
-    out = docs.select(*keep, words_of(F.col(text_col)).alias("words"), F.greatest(F.length(text), F.lit(1)).alias("n_chars"), F.regexp_count(text, F.lit(r"[#*$%&|<>!]")).alias("marks"), F.regexp_count(text, F.lit("[A-Z]")).alias("upper"))
+    # one pass over the text for both counts: what it leaves is short
+    signs = F.regexp_replace(text, f"[^{_CAPITALS}{_MARKS}]+", "")
+    out = docs.select(*keep, words_of(F.col(text_col)).alias("words"), F.greatest(F.length(text), F.lit(1)).alias("n_chars"), signs.alias("signs"))
     buckets = F.transform("words", lambda w: (F.pmod(F.xxhash64(w), F.lit(BUCKETS)) + 1).cast("int"))
-    share = lambda part: F.sqrt(F.least(F.col(part) / F.col("n_chars"), F.lit(1.0)))
-    return out.select(*keep, _tokens(F.col("words")).alias("tokens"), buckets.alias("buckets"), share("marks").alias("symbols"), share("upper").alias("capitals"), (F.size(F.array_distinct("words")) / F.size("words")).alias("fresh_words"), (F.log1p(F.size("words")) / 10).alias("length"))
+    share = lambda part: F.sqrt(F.least(F.length(F.regexp_replace("signs", f"[^{part}]+", "")) / F.col("n_chars"), F.lit(1.0)))
+    return out.select(*keep, _tokens(F.col("words")).alias("tokens"), buckets.alias("buckets"), share(_MARKS).alias("symbols"), share(_CAPITALS).alias("capitals"), (F.size(F.array_distinct("words")) / F.size("words")).alias("fresh_words"), (F.log1p(F.size("words")) / 10).alias("length"))
 
 
 @dataclass
@@ -77,14 +81,17 @@ class MixingModel:
         if not self.word_weights:
             return whole.select(*keep, "tokens", *(F.lit(GRID // len(self.domains)).alias("p_" + d) for d in others), F.lit(GRID - GRID // len(self.domains) * len(others)).alias("p_" + self.domains[-1]))
         summed = lambda table: F.aggregate("buckets", F.lit(0.0), lambda acc, b: acc + F.element_at(table, b))
+        # scores relative to the last domain's, whose words need no sum then
+        ahead = lambda values: np.array(values[:-1]) - np.array(values[-1])
         scores = []
-        for d, name in enumerate(self.domains):
-            words = summed(_numbers(self.word_weights[d])) / F.size("buckets")
-            rest = sum((F.col(m) * w for m, w in zip(_MEASURES, self.measure_weights[d], strict=True)), F.lit(self.intercepts[d]))
+        for name, table, measure_weights, intercept in zip(others, ahead(self.word_weights), ahead(self.measure_weights), ahead(self.intercepts), strict=True):
+            words = summed(_numbers(table)) / F.size("buckets")
+            rest = sum((F.col(m) * float(w) for m, w in zip(_MEASURES, measure_weights, strict=True)), F.lit(float(intercept)))
             scores.append((words + rest).alias("s_" + name))
         scored = whole.select(*keep, "tokens", *scores)
+        score = {d: F.col("s_" + d) for d in others} | {self.domains[-1]: F.lit(0.0)}
         # 1 / sum of exp(other - own): no overflow for the likely ones, 0 for the others
-        chance = {own: F.lit(1.0) / sum((F.exp(F.least(F.lit(700.0), F.col("s_" + other) - F.col("s_" + own))) for other in self.domains), F.lit(0.0)) for own in self.domains}
+        chance = {own: F.lit(1.0) / sum((F.exp(F.least(F.lit(700.0), score[other] - score[own])) for other in self.domains), F.lit(0.0)) for own in others}
         out = scored.select(*keep, "tokens", *(F.floor(chance[d] * GRID + 0.5).cast("int").alias("p_" + d) for d in others))
         # what rounding up takes too much comes off the last of the rounded ones
         over = F.greatest(sum((F.col("p_" + d) for d in others), F.lit(0)) - GRID, F.lit(0))
@@ -112,15 +119,16 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str) -> Mix
     mine = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(known, "id")
     one = mine.repartition(max(LEAST_PARTS, -(-n // PART_ROWS)), "id").groupBy("id", "y").agg(F.min("text").alias("text"))  # an id that repeats counts once
     rows = measured(one, "text", ["y"]).select("y", F.col("buckets").cast("array<string>").alias("names"), *_MEASURES)
-    rows = materialise(rows, "mix-labelled")
-    kinds = [r["y"] for r in rows.groupBy("y").count().collect()]  # a row per domain
-    if len(kinds) < 2:
-        return MixingModel(names)
     terms = CountVectorizerModel.from_vocabulary([str(i + 1) for i in range(BUCKETS)], "names", "terms")
     shares = Normalizer(p=1.0, inputCol="terms", outputCol="shares")
     x = VectorAssembler(inputCols=["shares", *_MEASURES], outputCol="x").transform(shares.transform(terms.transform(rows)))
+    # vectors are made once, not in each pass of the regression; without the names of the features, which every file would hold
+    rows = materialise(x.select("y", F.col("x").alias("x", metadata={})), "mix-labelled")
+    kinds = [r["y"] for r in rows.groupBy("y").count().collect()]  # a row per domain
+    if len(kinds) < 2:
+        return MixingModel(names)
     # standardised features: weights of rare buckets are held back by the penalty
-    fitted = LogisticRegression(featuresCol="x", labelCol="y", family="multinomial", regParam=0.002, maxIter=20).fit(x.select("x", "y"))
+    fitted = LogisticRegression(featuresCol="x", labelCol="y", family="multinomial", regParam=0.002, maxIter=20).fit(rows)
     weights, bias = np.zeros((len(names), BUCKETS + len(_MEASURES))), np.full(len(names), -50.0)
     got, cut = fitted.coefficientMatrix.toArray(), fitted.interceptVector.toArray()
     for k in kinds:  # a domain without labels keeps its low intercept
