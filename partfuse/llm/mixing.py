@@ -115,9 +115,13 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str) -> Mix
     domain = F.coalesce(*(F.when(F.expr(rule), F.lit(float(i))) for i, (_, rule) in enumerate(DOMAINS)))
     known = labels.select(F.col(id_col).alias("id"), domain.alias("y")).filter("y is not null and id is not null").groupBy("id").agg(F.min("y").alias("y"))
     n = known.count()
-    known = F.broadcast(known) if n <= BROADCAST_IDS else known.hint("merge")
-    mine = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(known, "id")
-    one = mine.repartition(max(LEAST_PARTS, -(-n // PART_ROWS)), "id").groupBy("id", "y").agg(F.min("text").alias("text"))  # an id that repeats counts once
+    parts = max(LEAST_PARTS, -(-n // PART_ROWS))
+    mine = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
+    if n <= BROADCAST_IDS:
+        mine = mine.join(F.broadcast(known), "id").repartition(parts, "id")
+    else:  # texts are dealt out once, for the join and the groups, and not sorted for the join
+        mine = mine.repartition(parts, "id").join(known.repartition(parts, "id").hint("shuffle_hash"), "id")
+    one = mine.groupBy("id").agg(F.min("y").alias("y"), F.min("text").alias("text"))  # an id that repeats counts once, and has one label
     rows = measured(one, "text", ["y"]).select("y", F.col("buckets").cast("array<string>").alias("names"), *_MEASURES)
     terms = CountVectorizerModel.from_vocabulary([str(i + 1) for i in range(BUCKETS)], "names", "terms")
     shares = Normalizer(p=1.0, inputCol="terms", outputCol="shares")
